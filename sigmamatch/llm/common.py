@@ -49,3 +49,32 @@ def unit_hash(*cols: Column) -> Column:
     """A number in (0, 1) from the MD5 of the columns; the same in every engine and run."""
     key = F.concat_ws("|", *[F.coalesce(c.cast("string"), F.lit("null")) for c in cols])
     return (F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long") + F.lit(0.5)) / F.lit(4294967296.0)
+
+
+def fits_broadcast(df: DataFrame, rows: int) -> bool:
+    """Whether a stored table of narrow rows is small enough to be sent to every executor."""
+    return df.limit(rows + 1).count() <= rows
+
+
+def near(left: DataFrame, right: DataFrame, on, how: str = "inner", rows: int = 200_000) -> DataFrame:
+    """Join with ``right`` broadcast if it has at most ``rows`` rows, else by exchanges that skew handling can split."""
+    return left.join(F.broadcast(right) if fits_broadcast(right, rows) else right, on, how)
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """(node, label) for the nodes of ``edges`` (u, v): label is the smallest node reachable.
+
+    Each round takes the smallest label among neighbours and then the label of the label, so paths
+    halve; both joins are on narrow rows, and labels are written out each round.
+    """
+    both = stored(edges.where("u <> v").select("u", "v").union(edges.where("u <> v").select("v", "u")).distinct(), "edges")
+    labels = stored(both.groupBy(F.col("u").alias("node")).agg(F.least(F.col("u"), F.min("v")).alias("label")), "labels")
+    while True:
+        seen = both.join(labels.select(F.col("node").alias("v"), "label"), "v").groupBy(F.col("u").alias("node")).agg(F.min("label").alias("near"))
+        step = labels.join(seen, "node").select("node", F.col("label").alias("old"), F.least("label", "near").alias("label"))
+        jump = labels.select(F.col("node").alias("label"), F.col("label").alias("far"))
+        new = stored(step.join(jump, "label", "left").select("node", "old", F.least("label", F.coalesce("far", "label")).alias("label")), "labels")
+        changed = new.where("old <> label").limit(1).count()
+        labels = new.select("node", "label")
+        if not changed:
+            return labels
