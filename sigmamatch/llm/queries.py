@@ -57,4 +57,19 @@ def op8_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op2_secret_scan, op3_mixing, op4_sharding, op5_near_dedup, op8_pii, op9_embedding_dedup, op10_html_extract)}
+def op6_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .quality import judged
+
+    return judged(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels")).drop("key")
+
+
+def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontam import report
+
+    return report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
+QUERIES = {
+    f.__name__: f
+    for f in (op2_secret_scan, op3_mixing, op4_sharding, op5_near_dedup, op6_quality, op7_decontamination, op8_pii, op9_embedding_dedup, op10_html_extract)
+}
