@@ -8,6 +8,12 @@ from pyspark.sql import functions as F
 from .common import table
 
 
+def op1_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .suffix_dedup import remove_repeats
+
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op2_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .secret_scan import scan_documents
 
@@ -69,7 +75,13 @@ def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 QUERIES = {
     f.__name__: f
-    for f in (op2_secret_scan, op3_mixing, op4_sharding, op5_near_dedup, op6_quality, op7_decontamination, op8_pii, op9_embedding_dedup, op10_html_extract)
+    for f in (op1_suffix_dedup, op2_secret_scan, op3_mixing, op4_sharding, op5_near_dedup, op6_quality, op7_decontamination, op8_pii, op9_embedding_dedup, op10_html_extract, pipeline)
 }
