@@ -1,0 +1 @@
+"""Identification of objects from uncertain feature vectors, on Spark DataFrames."""
