@@ -180,7 +180,8 @@ _TWICE = o.workload(F1, 20).replace("v AS (", "v0 AS (", 1).replace("FROM v JOIN
 @named(f"WITH {_TWICE}, {o.pairs()}, {o.ranked(by='round(ld, 9) DESC')} SELECT qid, id, round(ld, 6) AS log_density, rk AS rank FROM ranked WHERE rk <= 3")
 def mliq_ties(spark, sf_dir):
     db, q = both(F1, spark, sf_dir, 20)
-    return _answers(identify.mliq_scan(db.unionByName(db.withColumn("id", F.col("id") + 1_000_000)), q, 3))
+    twice = db.select(F.explode(F.array(F.col("id"), F.col("id") + 1_000_000)).alias("id"), "mu", "sigma")
+    return _answers(identify.mliq_scan(twice, q, 3))
 
 
 def _above(r: Recipe, n: int, t: float) -> str:
