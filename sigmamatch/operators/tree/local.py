@@ -246,6 +246,6 @@ class ParamTree:
 
 def _lse(terms) -> float:
     terms = np.asarray(terms, float)
-    if not len(terms) or terms.max() == -np.inf:
-        return -math.inf
+    if not len(terms) or not math.isfinite(terms.max()):
+        return float(terms.max()) if len(terms) else -math.inf
     return float(terms.max() + np.log(np.exp(terms - terms.max()).sum()))
