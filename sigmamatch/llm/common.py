@@ -5,14 +5,18 @@ from __future__ import annotations
 import tempfile
 import uuid
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..shipping import ship
+
 #: Fixed pattern: a word is a run without ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    ship(spark)
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
@@ -78,3 +82,23 @@ def components(edges: DataFrame) -> DataFrame:
         labels = new.select("node", "label")
         if not changed:
             return labels
+
+
+def spanning_forest(linked: np.ndarray) -> list[tuple[int, int]]:
+    """Edges (row, column) of a spanning forest of a bipartite 0/1 matrix."""
+    out, free_col = [], np.ones(linked.shape[1], bool)
+    seen_row = ~linked.any(1)
+    for start in range(len(linked)):
+        if seen_row[start]:
+            continue
+        seen_row[start], todo = True, [start]
+        while todo:
+            r = todo.pop()
+            for c in np.flatnonzero(linked[r] & free_col).tolist():
+                free_col[c] = False
+                out.append((r, c))
+                rows = np.flatnonzero(linked[:, c] & ~seen_row)
+                seen_row[rows] = True
+                out += [(int(x), c) for x in rows]
+                todo += rows.tolist()
+    return out

@@ -26,7 +26,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, near, stored
+from .common import components, near, spanning_forest, stored
 
 THRESHOLD = 0.9
 BLOCK, LEAF, CELL_DIMS = 2048, 256, 6
@@ -121,26 +121,6 @@ def _blocks(ordered: DataFrame, axes: dict[int, bytes]) -> DataFrame:
     return ordered.repartitionByRange("dim", "cell", "rid").sortWithinPartitions("dim", "cell", "rid").mapInArrow(cut, schema)
 
 
-def _forest(linked: np.ndarray) -> list[tuple[int, int]]:
-    """Edges (row, column) of a spanning forest of a bipartite 0/1 matrix."""
-    out, free_col = [], np.ones(linked.shape[1], bool)
-    seen_row = ~linked.any(1)
-    for start in range(len(linked)):
-        if seen_row[start]:
-            continue
-        seen_row[start], todo = True, [start]
-        while todo:
-            r = todo.pop()
-            for c in np.flatnonzero(linked[r] & free_col).tolist():
-                free_col[c] = False
-                out.append((r, c))
-                rows = np.flatnonzero(linked[:, c] & ~seen_row)
-                seen_row[rows] = True
-                out += [(int(x), c) for x in rows]
-                todo += rows.tolist()
-    return out
-
-
 def _pair_links(a: np.ndarray, b: np.ndarray, same: bool, axes: bytes | None, threshold: float) -> Iterator[tuple[int, int, np.ndarray]]:
     """(row offset, column offset, 0/1 matrix) of the pieces of a block pair that hold links."""
     eps2 = 2 - 2 * threshold + 1e-9
@@ -210,7 +190,7 @@ def _joined(blocks: DataFrame, axes: dict[int, bytes], threshold: float) -> Data
                     a1, b1 = a0 + linked.shape[0], b0 + linked.shape[1]
                     na[a0:a1] += linked @ wb[b0:b1]
                     nb[b0:b1] += wa[a0:a1] @ linked
-                    for r, c in _forest(linked):
+                    for r, c in spanning_forest(linked):
                         u.append(int(ia[a0 + r]))
                         v.append(int(ib[b0 + c]))
                 if u:

@@ -1,17 +1,19 @@
 """Near-duplicate documents by HyperMinHash registers, bands, and exact verification.
 
-A document's set holds the 64-bit hashes of its distinct five-word shingles.  128 registers keep,
-per bucket of the hash, the leading zeros and ten following bits of the smallest rest.  32 bands of
-four registers give the buckets of candidates; a pair at similarity 0.75 misses all bands with
-probability 5e-6.  Texts with equal word sequences are collapsed first, so copies never pair.
-
-Inside a bucket every member is first compared with one head, then what is not connected with the
-head's component with a second head, and last, members of different components with each other.
-Pairs inside a component prove nothing more and are never made, so a group of a third of all rows
-costs one comparison a member, and no link that would join two components is left out.  Before
-sets are read, the collision-corrected estimate from the registers drops pairs that are five
-standard deviations below the threshold.  Links are confirmed on whole sets:
-``100 * intersection >= 75 * union``.
+A document's set holds the 64-bit hashes of its distinct five-word shingles.  384 registers keep,
+per bucket of the hash, the leading zeros and ten following bits of the smallest rest.  An empty
+register borrows the value of a filled one, chosen by a fixed random order, so small sets fill
+their bands with independent draws too.  64 bands of six registers give the buckets of
+candidates; a pair at similarity 0.75 misses all bands with probability 4e-6.  Texts with equal
+word sequences are collapsed first, so copies never pair.
+
+Candidates are compared by the collision-corrected estimate from the registers: every member of a
+bucket with one head, what isn't near it with further heads from the head's cluster and from the
+rest, and what is then left of a bucket in different clusters with each other.  An estimate within five standard deviations of the threshold
+joins two documents into a cluster.  Links are confirmed inside clusters on whole sets,
+``100 * intersection >= 75 * union``: a cluster is cut into blocks, block pairs go to different
+tasks, and a block pair returns a spanning forest of its links, never the links.  In a cluster of
+over 2048 documents, what is confirmed with the head is settled and only the rest meets the others.
 
 Defined results: null or white text has no shingles and links with nothing; fewer than five words
 make one shingle; rows with a null id have no component and stay; rows with equal ids are taken for
@@ -28,11 +30,11 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import components, near, stored
+from .common import components, near, spanning_forest, stored
 
 WORDS, PERCENT = 5, 75
-REGISTERS, BAND, MANTISSA = 128, 4, 10
-_REST = 57  # bits of the hash below the register number
+REGISTERS, BAND, MANTISSA = 384, 6, 10
+_REST = 44  # bits of the place inside a register's part of the hash range
 
 
 class _WordHash(dict):
@@ -43,7 +45,15 @@ class _WordHash(dict):
         return h
 
 
-_MIX = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93], np.uint64)
+_MIX = np.array([  # odd numbers, one for each place in a shingle
+    0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0xD6E8FEB86659FD93,
+], np.uint64)
+#: The order in which the registers ask others, one row each.
+_ASK = np.argsort(np.random.RandomState(7).rand(REGISTERS, REGISTERS), axis=1).astype(np.int16)
+#: Documents in a block whose sets, or whose registers, are compared; size of a large cluster.
+BLOCK, ESTIMATED, LARGE = 128, 1024, 2048
+#: Rounds in which documents meet heads of their buckets, before the rest is compared.
+HEADS = 4
 
 
 def _scramble(h: np.ndarray) -> np.ndarray:
@@ -69,25 +79,39 @@ def shingle_set(words: list[bytes], hashes: _WordHash, size: int = WORDS) -> np.
     n = len(w) - size + 1
     h = np.zeros(n, np.uint64)
     for i in range(size):
-        h = (h ^ _scramble(w[i : i + n] + _MIX[i % 5] * np.uint64(i + 1))) * _MIX[1]
+        h = (h ^ _scramble(w[i : i + n] + _MIX[i % 5])) * _MIX[1]
     return np.unique(_scramble(h))
 
 
 def registers(values: np.ndarray) -> np.ndarray:
-    """One number per bucket: 0 if empty, else leading zeros and mantissa of the smallest rest, plus one."""
+    """One number per bucket: 0 if empty, else leading zeros and mantissa of the smallest place, plus one."""
     out = np.zeros(REGISTERS, np.uint16)
     if len(values):
-        bucket = (values >> np.uint64(_REST)).astype(np.int64)  # values are sorted, so buckets are too
+        at = (values >> np.uint64(11)).astype(np.float64) * (REGISTERS / float(1 << 53))
+        bucket = np.minimum(at.astype(np.int64), REGISTERS - 1)  # values are sorted, so buckets are too
         first = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1]])
-        rest = (values[first] & np.uint64((1 << _REST) - 1)) | np.uint64(1)
+        bucket = bucket[first]
+        rest = ((at[first] - bucket) * float(1 << _REST)).astype(np.int64) | 1
         top = np.frexp(rest.astype(np.float64))[1].astype(np.int64)  # bits in use
-        top = np.minimum(top, _REST)
         shift = top - 1 - MANTISSA
-        part = np.where(shift >= 0, rest >> np.maximum(shift, 0).astype(np.uint64), rest << np.maximum(-shift, 0).astype(np.uint64))
-        out[bucket[first]] = ((_REST - top) * (1 << MANTISSA) + (part.astype(np.int64) & ((1 << MANTISSA) - 1)) + 1).astype(np.uint16)
+        part = np.where(shift >= 0, rest >> np.maximum(shift, 0), rest << np.maximum(-shift, 0))
+        out[bucket] = ((_REST - top) * (1 << MANTISSA) + (part & ((1 << MANTISSA) - 1)) + 1).astype(np.uint16)
     return out
 
 
+def band_keys(regs: np.ndarray) -> np.ndarray:
+    """64 hashes of six registers each, empty registers filled from others."""
+    full, filled = regs.astype(np.uint64), np.flatnonzero(regs)
+    if len(filled) < REGISTERS:
+        empty = np.flatnonzero(regs == 0)
+        full[empty] = full[filled[np.argmin(_ASK[empty][:, filled], axis=1)]]
+    full = full.reshape(-1, BAND)
+    h = np.arange(len(full), dtype=np.uint64) * _MIX[0]
+    for i in range(BAND):
+        h = _scramble(h ^ (full[:, i] + np.uint64(i << 16)))
+    return h
+
+
 def estimate(a: np.ndarray, b: np.ndarray, na: float, nb: float) -> tuple[float, int]:
     """Jaccard estimate corrected for accidental equality of registers, and the registers in use."""
     used = int(((a != 0) | (b != 0)).sum())
@@ -99,21 +123,24 @@ def estimate(a: np.ndarray, b: np.ndarray, na: float, nb: float) -> tuple[float,
 
 
 def signatures(docs: DataFrame) -> DataFrame:
-    """(doc_id, n_shingles, seq, regs): seq is a 128-bit hash of the word sequence."""
+    """(doc_id, n_shingles, seq, regs, bands): seq is a 128-bit hash of the word sequence."""
 
     def sign(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hashes = _WordHash()
         for batch in batches:
-            n, seq, regs = [], [], []
+            n, seq, regs, bands = [], [], [], []
             for text in batch.column(1):
                 words = word_list(text.as_py())
                 values = shingle_set(words, hashes)
                 n.append(len(values))
                 seq.append(xxhash.xxh3_128_digest(b" ".join(words)))
-                regs.append(registers(values).tobytes() if len(values) else None)
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n, pa.int64()), pa.array(seq, pa.binary()), pa.array(regs, pa.binary())], names=["doc_id", "n_shingles", "seq", "regs"])
+                own = registers(values) if len(values) else None
+                regs.append(None if own is None else own.tobytes())
+                bands.append(None if own is None else band_keys(own).view(np.int64).tolist())
+            cols = [pa.array(n, pa.int64()), pa.array(seq, pa.binary()), pa.array(regs, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
+            yield pa.RecordBatch.from_arrays([batch.column(0), *cols], names=["doc_id", "n_shingles", "seq", "regs", "bands"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string").alias("text")).mapInArrow(sign, "doc_id long, n_shingles long, seq binary, regs binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string").alias("text")).mapInArrow(sign, "doc_id long, n_shingles long, seq binary, regs binary, bands array<long>")
 
 
 def _sets(docs: DataFrame, wanted: DataFrame) -> DataFrame:
@@ -159,26 +186,15 @@ def _confirmed(pairs: DataFrame, sets: DataFrame) -> DataFrame:
     return pairs.join(side("u"), "u").join(side("v"), "v").select("u", "v", "su", "sv").mapInArrow(check, "u long, v long")
 
 
-def band_members(reps: DataFrame) -> DataFrame:
-    """(key, rid) for every band that isn't empty."""
-    bands = REGISTERS // BAND
-    part = F.substring("regs", F.col("_b") * (2 * BAND) + 1, 2 * BAND)
-    return (
-        reps.select("rid", "regs", F.explode(F.sequence(F.lit(0), F.lit(bands - 1))).alias("_b"))
-        .select("rid", "_b", part.alias("_part")).where(F.col("_part") != F.lit(bytes(2 * BAND)))
-        .select(F.xxhash64("_b", "_part").alias("key"), "rid")
-    )
-
-
 def near_duplicates(docs: DataFrame) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept), one row per row of ``docs``."""
     sig = stored(signatures(docs), "signatures")
     seqs = stored(
-        sig.where("doc_id is not null and n_shingles > 0").groupBy("seq").agg(F.min("doc_id").alias("rid"), F.min_by("n_shingles", "doc_id").alias("n_shingles"), F.min_by("regs", "doc_id").alias("regs")),
+        sig.where("doc_id is not null and n_shingles > 0").groupBy("seq").agg(F.min("doc_id").alias("rid"), F.min_by("n_shingles", "doc_id").alias("n_shingles"), F.min_by("regs", "doc_id").alias("regs"), F.min_by("bands", "doc_id").alias("bands")),
         "sequences",
     )
     reps = seqs.select("rid", "n_shingles", "regs")
-    bands = band_members(reps)
+    bands = seqs.select(F.explode("bands").alias("key"), "rid")
     heads = stored(bands.groupBy("key").agg(F.count("*").alias("n"), F.min("rid").alias("head")).where("n > 1").select("key", "head"), "heads")
     members = stored(near(bands, heads, "key"), "members")
     labels = _link(docs, reps, members)
@@ -191,43 +207,150 @@ def near_duplicates(docs: DataFrame) -> DataFrame:
     return out.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
 
 
-def _link(docs: DataFrame, reps: DataFrame, members: DataFrame) -> DataFrame | None:
-    """Components (node, label) among the members of buckets; None without any."""
-    pairs = stored(members.where("rid <> head").select(F.col("head").alias("u"), F.col("rid").alias("v")).distinct(), "pairs")
-    if not pairs.limit(1).count():
-        return None
+def _clusters(reps: DataFrame, members: DataFrame) -> DataFrame | None:
+    """Components (node, label) of plausible pairs: no link joins two of them.  None without any."""
     nodes = stored(members.select("rid").distinct(), "nodes")
-    sets = stored(_sets(docs, nodes), "sets")
     signs = stored(near(reps, nodes, "rid", "left_semi"), "registers")
-    links = tried = None
-    for last in (False, False, True):
-        if links is not None:
-            named = near(members, labels.withColumnRenamed("node", "rid"), "rid", "left").select("key", "rid", F.coalesce("label", "rid").alias("label"))
+    edges = labels = None
+    for step in range(HEADS + 1):
+        if labels is None:
+            # one head a document first, the least of its buckets: that settles most of them
+            pairs = members.groupBy("rid").agg(F.min("head").alias("head")).where("rid <> head").select(F.col("head").alias("u"), F.col("rid").alias("v"))
+        else:
+            named = near(members, labels.withColumnRenamed("node", "rid"), "rid", "left").select("key", "rid", "head", F.coalesce("label", "rid").alias("label"))
             named = stored(named, "named")
-            # buckets that still hold more than one component, and their first one
-            split = named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high")
-            split = stored(split, "split")
+            split = stored(named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key", "low"), "split")
             rest = near(named, split, "key")
-            if last:
-                one = stored(rest.select("key", "rid", "label"), "rest")
-                other = one.select("key", F.col("rid").alias("v"), F.col("label").alias("other"))
-                new = one.withColumnRenamed("rid", "u").join(other, "key").where("label < other")
-                new = new.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct()
+            if step == HEADS:
+                rest = rest.select("key", "rid", "label", (F.col("label") == F.col("low")).cast("int").alias("main"))
+                full = near(_in_blocks(stored(rest, "rest"), "key", ESTIMATED).drop("main"), signs, "rid").repartition("key", "b1", "b2").sortWithinPartitions("key", "b1", "b2")
+                found = full.select("key", "b1", "b2", "own", "rid", "label", "n_shingles", "regs").mapInArrow(_block_estimates, "u long, v long")
+                return components(stored(found if edges is None else edges.unionByName(found), "plausible"))
+            elif step == 1:
+                heads = rest.where("label <> low").groupBy("rid").agg(F.min("head").alias("a"), F.max("head").alias("b"))
+                pairs = heads.select(F.explode(F.array("a", "b")).alias("u"), F.col("rid").alias("v")).where("u <> v")
             else:
-                rest = stored(rest.where("label <> low").select("key", "rid", F.xxhash64("rid").alias("_h")), "rest")
-                chosen = stored(rest.groupBy("key").agg(F.min_by("rid", "_h").alias("head")), "chosen")
-                new = near(rest, chosen, "key").where("rid <> head").select(F.least("rid", "head").alias("u"), F.greatest("rid", "head").alias("v")).distinct()
-            pairs = stored(new.join(tried, ["u", "v"], "left_anti"), "pairs")
-            if not pairs.limit(1).count():
-                continue
-        likely = stored(_plausible(pairs, signs), "likely")
-        found = _confirmed(likely, sets)
-        links = stored(found if links is None else links.unionByName(found), "links")
-        tried = pairs if tried is None else tried.unionByName(pairs)
-        labels = components(links)
+                # one more head from the bucket's first cluster and one from outside it
+                rest = stored(rest.select("key", "rid", (F.col("label") != F.col("low")).alias("open"), F.xxhash64("rid", F.lit(step)).alias("_h")), "rest")
+                chosen = stored(rest.groupBy("key", "open").agg(F.min_by("rid", "_h").alias("head")).select("key", "head"), "chosen")
+                pairs = near(rest.where("open"), chosen, "key").where("rid <> head").select(F.col("head").alias("u"), F.col("rid").alias("v"))
+        pairs = stored(pairs.select(F.least("u", "v").alias("u"), F.greatest("u", "v").alias("v")).distinct(), "pairs")
+        if not pairs.limit(1).count():
+            if labels is None:
+                return None
+            continue
+        found = _plausible(pairs, signs)
+        edges = stored(found if edges is None else edges.unionByName(found), "plausible")
+        labels = components(edges)
     return labels
 
 
+def _in_blocks(rows: DataFrame, group: str, block: int) -> DataFrame:
+    """Deal the rows (group, rid, main) to pairs of blocks of their group: adds b1, b2 and the row's own.
+
+    Open rows (main = 0) meet all rows of the group, the others meet the open ones only.
+    """
+    counts = rows.groupBy(group).agg((F.count("*") - F.sum("main")).alias("_o"), F.sum("main").alias("_m"))
+    counts = counts.where("_o > 0").select(group, F.ceil(F.col("_o") / block).cast("int").alias("_o"), F.ceil(F.col("_m") / block).cast("int").alias("_m"))
+    placed = near(rows, stored(counts, "block-counts"), group).withColumn("_h", F.shiftrightunsigned(F.xxhash64("rid"), 1))
+    own = F.when(F.col("main") == 0, F.col("_h") % F.greatest("_o", F.lit(1))).otherwise(F.col("_o") + F.col("_h") % F.greatest("_m", F.lit(1))).cast("int")
+    partners = F.sequence(F.lit(0), F.when(F.col("main") == 0, F.col("_o") + F.col("_m")).otherwise(F.col("_o")) - 1)
+    return placed.withColumn("own", own).withColumn("_other", F.explode(partners)).withColumn("b1", F.least("own", "_other")).withColumn("b2", F.greatest("own", "_other")).drop("_o", "_m", "_h", "_other")
+
+
+def _block_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[tuple, list[tuple]]]:
+    """Rows sorted by (group, b1, b2) -> that key and its rows, without the key."""
+    key, rows = None, []
+    for batch in batches:
+        for row in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+            if row[:3] != key:
+                if len(rows) > 1:
+                    yield key, rows
+                key, rows = row[:3], []
+            rows.append(row[3:])
+    if len(rows) > 1:
+        yield key, rows
+
+
+def _edges(ids: list[int], linked: np.ndarray, columns: np.ndarray) -> Iterator[pa.RecordBatch]:
+    edges = spanning_forest(linked)
+    if edges:
+        yield pa.RecordBatch.from_arrays([pa.array([ids[a] for a, _ in edges], pa.int64()), pa.array([ids[columns[b]] for _, b in edges], pa.int64())], names=["u", "v"])
+
+
+def _block_estimates(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Plausible pairs of different clusters within a pair of blocks, as spanning forests."""
+    for key, rows in _block_rows(batches):
+        side, ids, label, n, regs = zip(*rows, strict=True)
+        side, label, n = np.array(side), np.array(label), np.array(n, float)
+        regs = np.frombuffer(b"".join(regs), np.uint16).reshape(len(rows), -1)
+        a = np.flatnonzero(side == key[1])
+        b = np.flatnonzero(side == key[2])
+        linked = np.zeros((len(rows), len(b)), bool)
+        p = PERCENT / 100
+        for i in a.tolist():
+            used = ((regs[b] != 0) | (regs[i] != 0)).sum(1)
+            equal = ((regs[b] == regs[i]) & (regs[i] != 0)).sum(1) / np.maximum(used, 1)
+            chance = 0.7213 / (1 << MANTISSA) * n[i] * n[b] / (n[i] + n[b]) ** 2
+            likely = (equal - chance) / (1 - chance) >= p - 5 * np.sqrt(p * (1 - p) / np.maximum(used, 1))
+            linked[i] = likely & (label[b] != label[i]) & (100 * np.minimum(n[i], n[b]) >= PERCENT * np.maximum(n[i], n[b]))
+        yield from _edges(ids, linked, b)
+
+
+def _link(docs: DataFrame, reps: DataFrame, members: DataFrame) -> DataFrame | None:
+    """Components (node, label) of confirmed links; None without candidates."""
+    clusters = _clusters(reps, members)
+    if clusters is None:
+        return None
+    clusters = clusters.select(F.col("node").alias("rid"), "label")
+    sets = stored(_sets(docs, clusters.select("rid")), "sets")
+    sizes = stored(clusters.groupBy("label").agg(F.count("*").alias("n")), "sizes")
+    placed = near(clusters, sizes, "label")
+    large = placed.where(F.col("n") > LARGE)
+    settled = None
+    if large.limit(1).count():
+        pairs = large.where("rid <> label").select(F.col("label").alias("u"), F.col("rid").alias("v"))
+        settled = stored(_confirmed(pairs, sets), "settled")
+        main = settled.select(F.col("v").alias("rid")).union(settled.select(F.col("u").alias("rid"))).distinct().withColumn("main", F.lit(1))
+        placed = placed.join(main, "rid", "left").withColumn("main", F.coalesce("main", F.lit(0)))
+    else:
+        placed = placed.withColumn("main", F.lit(0))
+    dealt = _in_blocks(placed.select("rid", "label", "main"), "label", BLOCK)
+    full = dealt.join(sets, "rid").repartition("label", "b1", "b2").sortWithinPartitions("label", "b1", "b2")
+    links = full.select("label", "b1", "b2", "own", "rid", "shingles").mapInArrow(_block_links, "u long, v long")
+    links = stored(links if settled is None else links.unionByName(settled), "links")
+    return components(links)
+
+
+def _shared(sets: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all pairwise intersections, by products of 0/1 matrices over chunks of the shingles."""
+    lengths = np.array([len(x) for x in sets])
+    row = np.repeat(np.arange(len(sets)), lengths)
+    values, col = np.unique(np.concatenate(sets), return_inverse=True)
+    order = np.argsort(col, kind="stable")
+    row, col = row[order], col[order]
+    both = np.zeros((len(sets), len(sets)), np.float64)
+    step = 8192
+    for lo in range(0, len(values), step):
+        a, b = np.searchsorted(col, [lo, lo + step])
+        part = np.zeros((len(sets), min(step, len(values) - lo)), np.float32)
+        part[row[a:b], col[a:b] - lo] = 1
+        both += part @ part.T
+    return both.round().astype(np.int64)
+
+
+def _block_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """Links between the documents of a pair of blocks, as spanning forests."""
+    for key, rows in _block_rows(batches):
+        side, ids, data = zip(*rows, strict=True)
+        sets, side = [np.frombuffer(x, np.uint64) for x in data], np.array(side)
+        n, both = np.array([len(x) for x in sets]), _shared(sets)
+        linked = 100 * both >= PERCENT * (n[:, None] + n[None, :] - both)
+        linked &= (side == key[1])[:, None] & (side == key[2])[None, :]
+        np.fill_diagonal(linked, False)
+        yield from _edges(ids, linked, np.arange(len(rows)))
+
+
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay: the smallest id of each component; of equal rows, one."""
     verdict = stored(near_duplicates(docs).select(F.col("doc_id").alias("_id"), "kept"), "verdict")

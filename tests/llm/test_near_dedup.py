@@ -55,3 +55,15 @@ def test_keep_one_and_odd_rows(spark):
     assert sorted((r.doc_id or 0) for r in keep_one(df).collect()) == [0, 1, 5, 6]
     assert keep_one(df.limit(0)).count() == 0
     assert near_duplicates(df.limit(0)).count() == 0
+
+
+def test_blocks_and_settled_members(spark, monkeypatch):
+    from sigmamatch.llm import near_dedup
+
+    monkeypatch.setattr(near_dedup, "BLOCK", 5)
+    monkeypatch.setattr(near_dedup, "ESTIMATED", 3)
+    monkeypatch.setattr(near_dedup, "HEADS", 1)
+    monkeypatch.setattr(near_dedup, "LARGE", 12)
+    rows = corpus()
+    out = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in out} == brute(rows)
