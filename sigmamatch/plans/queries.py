@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions import bounds, cost
 from ..functions.density import log_density_point
-from ..operators import baselines, identify, measures, quant
+from ..operators import baselines, identify, measures, quant, versions
 from ..operators.tree import build, search
 from ..operators.tree.local import ParamTree
 from ..sources import model
@@ -437,6 +437,34 @@ def stream_window_pfv(spark, sf_dir):
     return rows.select(F.date_format("start", "yyyy-MM-dd").alias("day"), "user_id", "event_type", "n", r6("mu"), r6("sigma"))
 
 
+# -- versions of a vector over time ---------------------------------------------------------------
+_VERSIONS = """v AS (SELECT user_id, date_trunc('day', ts) AS since, avg(ln(value)) AS mu, stddev_samp(ln(value)) / sqrt(count(*)::DOUBLE) AS sigma
+    FROM events WHERE value > 0 GROUP BY 1, 2 HAVING count(*) >= 2 AND stddev_samp(ln(value)) > 0),
+    p AS (SELECT event_id, user_id, ts FROM events WHERE event_type = 'purchase')"""
+
+
+def _versions(spark, sf_dir) -> tuple[DataFrame, DataFrame]:
+    """Purchases to place in time, and one vector for each user and day with two events or more."""
+    events, x = load(spark, sf_dir, "events"), F.log("value")
+    rows = events.where("value > 0").groupBy("user_id", F.date_trunc("day", "ts").alias("since"))
+    rows = rows.agg(F.count("*").alias("n"), F.avg(x).alias("mu"), F.stddev_samp(x).alias("sd")).where("n >= 2 and sd > 0")
+    return events.where("event_type = 'purchase'").select("event_id", "user_id", F.col("ts").cast("timestamp").alias("ts")), rows.select("user_id", F.col("since").cast("timestamp").alias("since"), "mu", (F.col("sd") / F.sqrt(F.col("n").cast("double"))).alias("sigma"))
+
+
+@named(f"WITH {_VERSIONS} SELECT event_id, p.user_id AS user_id, round(mu, 6) AS mu, round(sigma, 6) AS sigma FROM p ASOF LEFT JOIN v ON p.user_id = v.user_id AND p.ts >= v.since")
+def pfv_asof(spark, sf_dir):
+    found = versions.as_of(*_versions(spark, sf_dir), "user_id", "ts", "since", ["mu", "sigma"])
+    return found.select("event_id", "user_id", r6("mu"), r6("sigma"))
+
+
+@named(f"""WITH {_VERSIONS}, w AS (SELECT *, lead(since) OVER (PARTITION BY user_id ORDER BY since) AS till FROM v)
+    SELECT event_id, p.user_id AS user_id, round(mu, 6) AS mu, round(sigma, 6) AS sigma FROM p JOIN w ON p.user_id = w.user_id AND p.ts >= w.since AND (w.till IS NULL OR p.ts < w.till)""")
+def pfv_interval_join(spark, sf_dir):
+    queries, rows = _versions(spark, sf_dir)
+    found = versions.during(queries, versions.valid_until(rows, "user_id", "since"), "user_id", "ts", "since")
+    return found.select("event_id", "user_id", r6("mu"), r6("sigma"))
+
+
 # -- joins after identification -----------------------------------------------------------------------
 _WHO = f"WITH {o.workload(F2, N2)}, {o.pairs()}, {o.ranked()}, best AS (SELECT qid, id FROM ranked WHERE rk <= 3)"
 _NATIONS = "best JOIN orders ON o_orderkey = id JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey"
