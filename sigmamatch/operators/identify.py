@@ -86,6 +86,8 @@ def _score_all(q: Queries, combine: str, prior: bool):
     return score
 
 
+#: Rows that a task holds back while the bar of a threshold query still rises.
+FLUSH = 1_000_000
 PARTIAL = "qid long, id long, log_density double, m double, s double"
 
 
@@ -108,17 +110,23 @@ def _partial(q: Queries, combine: str, prior: bool, k: int | None, log_threshold
                     bar = log_threshold + m + np.log(s) - 1e-9  # the partition's own total is a lower bound of the total
             row, col = np.nonzero(ld >= bar[None])
             kept_q, kept_id, kept_ld = np.concatenate([kept_q, col]), np.concatenate([kept_id, ids[row]]), np.concatenate([kept_ld, ld[row, col]])
-            if len(kept_q) > 4 * n * (k or 8) + 100_000 or k is not None:
+            if k is not None or len(kept_q) > FLUSH:
                 kept_q, kept_id, kept_ld = _trim(kept_q, kept_id, kept_ld, k, None if k is not None else bar)
-        yield pa.RecordBatch.from_arrays(
-            [pa.array(np.concatenate([np.array(q.ids, np.int64)[kept_q], np.array(q.ids, np.int64)])), pa.array([*kept_id.tolist(), *[None] * n], pa.int64()), pa.array([*kept_ld.tolist(), *[None] * n], pa.float64()),
-             pa.array([*[None] * len(kept_q), *m.tolist()], pa.float64()), pa.array([*[None] * len(kept_q), *s.tolist()], pa.float64())],
-            names=["qid", "id", "log_density", "m", "s"],
-        )
+            if k is None and len(kept_q) > FLUSH:  # a very low threshold: pass rows on rather than hold them
+                yield _rows(np.array(q.ids, np.int64)[kept_q], kept_id, kept_ld)
+                kept_q, kept_id, kept_ld = kept_q[:0], kept_id[:0], kept_ld[:0]
+        yield _rows(np.array(q.ids, np.int64)[kept_q], kept_id, kept_ld)
+        none = pa.nulls(n)
+        yield pa.RecordBatch.from_arrays([pa.array(np.array(q.ids, np.int64)), none.cast(pa.int64()), none.cast(pa.float64()), pa.array(m), pa.array(s)], names=["qid", "id", "log_density", "m", "s"])
 
     return run
 
 
+def _rows(qid: np.ndarray, ids: np.ndarray, ld: np.ndarray) -> pa.RecordBatch:
+    none = pa.nulls(len(qid), pa.float64())
+    return pa.RecordBatch.from_arrays([pa.array(qid), pa.array(ids.astype(np.int64)), pa.array(ld), none, none], names=["qid", "id", "log_density", "m", "s"])
+
+
 def _trim(q: np.ndarray, ids: np.ndarray, ld: np.ndarray, k: int | None, bar: np.ndarray | None):
     if bar is not None:
         keep = ld >= bar[q]

@@ -224,3 +224,12 @@ def test_sql_entry(spark):
     got = spark.sql(f"SELECT * FROM identify({text(raw[2][0])}, {text(raw[3][0])}, 2)").collect()
     assert {r.id for r in got} == set(np.argsort(ld[:, 0])[-2:].tolist())
     assert all(math.isclose(r.p, p[r.id, 0], abs_tol=1e-8) for r in got)
+
+
+def test_low_threshold_passes_rows_on(spark, monkeypatch):
+    monkeypatch.setattr(identify, "FLUSH", 50)
+    raw = data(200, 3, 4)
+    db, qs = frames(spark, *raw)
+    assert identify.tiq_scan(db.coalesce(1), qs, 0.0).count() == 800
+    p = exact(*raw[:4])[1]
+    assert pairs(identify.tiq_scan(db, qs, 0.05)) == {(1000 + j, i) for i, j in zip(*np.nonzero(p >= 0.05))}
