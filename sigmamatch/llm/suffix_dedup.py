@@ -8,7 +8,8 @@ A byte goes if a 50-byte string that covers it also starts in a document with a
    map task is settled there and sends one entry, whatever its number.
 2. The stretches of text under such anchors (up to 34 windows long) travel to the anchor's bucket.
    Equal stretches are collapsed before and after the exchange to the smallest id.
-3. In a bucket, the distinct stretches form shards.  Each shard's transform is built over symbols
+3. In a bucket, the distinct stretches that agree with another on one side of their anchor form
+   shards.  Each shard's transform is built over symbols
    of two bytes, and the transforms are merged by iterative interleave refinement: from the order
    by h bytes, one stable pass over the merged transform gives the order by h + 2 bytes and shows
    where common prefixes end.  After 25 rounds the intervals without an end hold equal 50-byte
@@ -28,19 +29,22 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 LENGTH, GRAM = 50, 16
 #: Text bytes for one bucket of documents and of anchors; least number of buckets.
-BUCKET_BYTES, LEAST_BUCKETS = 4 << 20, 256
+BUCKET_BYTES, LEAST_BUCKETS = 2 << 20, 256
 #: Bytes of a task's text that are looked through at once; bytes of a shard.
-CHUNK, SHARD = 24 << 20, 200_000
+CHUNK, SHARD = 4 << 20, 200_000
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F))
 _TIMES = np.random.RandomState(11).randint(0, 1 << 62, (2, 128)).astype(np.uint64) * np.uint64(2) + np.uint64(1)
-ENTRY = (("hash", np.uint64), ("key", np.int64), ("at", np.int32), ("n", np.uint8))
+ENTRY = (("hash", np.uint64), ("key", np.int64), ("at", np.int32), ("n", np.uint8), ("gram", np.uint8))
 RANGE = (("key", np.int64), ("at", np.int32), ("n", np.int32))
-STRETCH = (("hash", np.uint64), ("key", np.int64), ("at", np.int32), ("n", np.uint8))
+STRETCH = ENTRY
+#: A window holds its anchor and at least so many bytes on one side of it.
+SIDE = (LENGTH - GRAM) // 2
 
 
 def _scramble(h: np.ndarray) -> np.ndarray:
@@ -73,12 +77,12 @@ def _joined(parts: list[bytes], kinds) -> dict[str, np.ndarray]:
 
 
 def anchors(texts: list[bytes]) -> dict[str, np.ndarray]:
-    """hash, doc (number in the list), at (first window), n (windows) for each anchor, in text order."""
+    """hash, doc (number in the list), at (first window), n (windows), gram (where the anchor is after ``at``), in text order."""
     lengths = np.array([len(t) for t in texts], np.int64)
     ends = np.cumsum(lengths)
     begins, size = ends - lengths, int(ends[-1]) if len(ends) else 0
     if size < LENGTH:
-        return {"hash": np.empty(0, np.uint64), "doc": np.empty(0, np.int64), "at": np.empty(0, np.int64), "n": np.empty(0, np.int64)}
+        return {"hash": np.empty(0, np.uint64), "doc": np.empty(0, np.int64), "at": np.empty(0, np.int64), "n": np.empty(0, np.int64), "gram": np.empty(0, np.int64)}
     words = np.ndarray((size,), "<u8", b"".join(texts) + bytes(8), strides=(1,)).copy()
     grams = size - GRAM + 1
     h = _scramble(_scramble(words[:grams]) ^ words[8 : 8 + grams])
@@ -98,7 +102,8 @@ def anchors(texts: list[bytes]) -> dict[str, np.ndarray]:
     first = np.flatnonzero(np.r_[True, (where[1:] != where[:-1]) | (starts[1:] != starts[:-1] + 1)]) if len(starts) else np.empty(0, np.int64)
     n = np.diff(np.r_[first, len(starts)])
     doc = np.searchsorted(ends, starts[first], "right")
-    return {"hash": h[where[first]], "doc": doc, "at": starts[first] - begins[doc], "n": n}
+    # 48 bits tell anchors apart well enough: a false match only sends a stretch too many
+    return {"hash": h[where[first]] >> np.uint64(16), "doc": doc, "at": starts[first] - begins[doc], "n": n, "gram": where[first] - starts[first]}
 
 
 def _chunks(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[np.ndarray, list[bytes]]]:
@@ -150,7 +155,7 @@ def _home(keys: np.ndarray, buckets: int) -> np.ndarray:
 
 
 def _route(hashes: np.ndarray, buckets: int) -> np.ndarray:
-    return (hashes >> np.uint64(34)).astype(np.int64) % buckets
+    return (hashes >> np.uint64(8)).astype(np.int64) % buckets
 
 
 def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[bytes]]]:
@@ -170,31 +175,30 @@ def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[byte
 def _repeated_anchors(texts: DataFrame, buckets: int) -> DataFrame:
     """Rows (dest, data) of ENTRY, dest being the home of the document: anchors that occur in two documents."""
 
-    def found(common: bool):
-        def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for keys, chunk in _chunks(batches):
-                a = anchors(chunk)
-                order = np.argsort(a["hash"], kind="stable")
-                cols = {"hash": a["hash"][order], "key": keys[a["doc"][order]], "at": a["at"][order], "n": a["n"][order]}
-                if not len(order):
-                    continue
-                first = np.flatnonzero(np.r_[True, cols["hash"][1:] != cols["hash"][:-1]])
-                many = np.minimum.reduceat(cols["key"], first) < np.maximum.reduceat(cols["key"], first)
-                each = np.repeat(many, np.diff(np.r_[first, len(order)]))
-                if common:
-                    cols = {c: x[each] for c, x in cols.items()}
-                    yield _dealt(cols, _home(cols["key"], buckets), ENTRY)
-                else:  # n = 0: the anchor is common in this task
-                    flag = np.zeros(len(order), bool)
-                    flag[first[many]] = True
-                    cols["n"] = np.where(flag, 0, cols["n"])
-                    cols = {c: x[~each | flag] for c, x in cols.items()}
-                    yield _dealt(cols, _route(cols["hash"], buckets), ENTRY)
-
-        return look
+    def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for keys, chunk in _chunks(batches):
+            a = anchors(chunk)
+            order = np.argsort(a["hash"], kind="stable")
+            cols = {c: a[c][order] for c in ("hash", "at", "n", "gram")} | {"key": keys[a["doc"][order]]}
+            if not len(order):
+                continue
+            first = np.flatnonzero(np.r_[True, cols["hash"][1:] != cols["hash"][:-1]])
+            many = np.minimum.reduceat(cols["key"], first) < np.maximum.reduceat(cols["key"], first)
+            each = np.repeat(many, np.diff(np.r_[first, len(order)]))
+            # settled here: these only pass through, under negative numbers
+            own = {c: x[each] for c, x in cols.items()}
+            yield _dealt(own, -1 - _home(own["key"], buckets), ENTRY)
+            flag = np.zeros(len(order), bool)
+            flag[first[many]] = True
+            cols["n"] = np.where(flag, 0, cols["n"])  # n = 0: the anchor is common in this task
+            cols = {c: x[~each | flag] for c, x in cols.items()}
+            yield _dealt(cols, _route(cols["hash"], buckets), ENTRY)
 
     def meet(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for _, parts in _grouped(batches):
+        for dest, parts in _grouped(batches):
+            if dest < 0:
+                yield pa.RecordBatch.from_arrays([pa.array([-1 - dest] * len(parts), pa.int64()), pa.array(parts, pa.binary())], names=["dest", "data"])
+                continue
             cols = _joined(parts, ENTRY)
             order = np.argsort(cols["hash"], kind="stable")
             cols = {c: x[order] for c, x in cols.items()}
@@ -206,8 +210,7 @@ def _repeated_anchors(texts: DataFrame, buckets: int) -> DataFrame:
                 yield _dealt(cols, _home(cols["key"], buckets), ENTRY)
 
     schema = "dest long, data binary"
-    rest = texts.mapInArrow(found(False), schema).repartition("dest").sortWithinPartitions("dest").mapInArrow(meet, schema)
-    return texts.mapInArrow(found(True), schema).unionByName(rest)
+    return texts.mapInArrow(look, schema).repartition("dest").sortWithinPartitions("dest").mapInArrow(meet, schema)
 
 
 def _stretch_bytes(flat: np.ndarray, begin: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -272,7 +275,20 @@ def interleave(transforms: list[np.ndarray], ends: list[int], rounds: int) -> tu
     return place, interval[place]
 
 
-def repeats_in_bucket(flat: np.ndarray, key: np.ndarray, at: np.ndarray, windows: np.ndarray) -> dict[str, np.ndarray]:
+def _may_share(flat: np.ndarray, begin: np.ndarray, n: np.ndarray, anchor: np.ndarray, gram: np.ndarray) -> np.ndarray:
+    """Which stretches agree with another one under the same anchor on the bytes at one side of it."""
+    out = np.zeros(len(n), bool)
+    for start, there in ((begin + gram - SIDE, gram >= SIDE), (begin + gram + GRAM, gram + GRAM + SIDE <= n)):
+        index = np.flatnonzero(there)
+        if len(index):
+            side = flat[start[index][:, None] + np.arange(SIDE)].astype(np.uint64) + np.uint64(1)
+            name = _scramble((side * _TIMES[0][:SIDE]).sum(1) ^ _scramble(anchor[index]))
+            _, which, times = np.unique(name, return_inverse=True, return_counts=True)
+            out[index] |= times[which] > 1
+    return out
+
+
+def repeats_in_bucket(flat: np.ndarray, anchor: np.ndarray, key: np.ndarray, at: np.ndarray, windows: np.ndarray, gram: np.ndarray) -> dict[str, np.ndarray]:
     """Ranges of bytes to remove (key, at, n) among stretches of one bucket."""
     n = windows.astype(np.int64) + LENGTH - 1
     begin = np.cumsum(n) - n
@@ -280,6 +296,10 @@ def repeats_in_bucket(flat: np.ndarray, key: np.ndarray, at: np.ndarray, windows
     least = key[head]
     later = key > least[group]  # the whole stretch occurs in an earlier document
     out = {"key": [key[later]], "at": [at[later]], "n": [n[later]]}
+    # a string can only be shared by different stretches under one anchor
+    shared = _may_share(flat, begin[head], n[head], anchor[head], gram.astype(np.int64)[head])
+    number = np.flatnonzero(shared)  # of the groups that go on
+    head, least_ = head[shared], least[shared]
     if len(head) > 1:
         own, own_begin = _stretch_bytes(flat, begin[head], n[head])
         size, cuts, total = n[head], [0], 0
@@ -302,8 +322,8 @@ def repeats_in_bucket(flat: np.ndarray, key: np.ndarray, at: np.ndarray, windows
         window = offset < windows.astype(np.int64)[head][string]
         string, offset, interval = string[window], offset[window], interval[window]
         first = np.full(int(interval.max()) + 1, np.iinfo(np.int64).max)
-        np.minimum.at(first, interval, least[string])
-        gone = least[string] > first[interval]
+        np.minimum.at(first, interval, least_[string])
+        gone = least_[string] > first[interval]
         string, offset = string[gone], offset[gone]
         order = np.lexsort((offset, string))
         string, offset = string[order], offset[order]
@@ -313,7 +333,7 @@ def repeats_in_bucket(flat: np.ndarray, key: np.ndarray, at: np.ndarray, windows
             # the same for every place of the head's document that holds the stretch
             same = np.flatnonzero(~later)
             same = same[np.argsort(group[same], kind="stable")]
-            lo, hi = np.searchsorted(group[same], run, "left"), np.searchsorted(group[same], run, "right")
+            lo, hi = np.searchsorted(group[same], number[run], "left"), np.searchsorted(group[same], number[run], "right")
             times = hi - lo
             member = same[np.arange(int(times.sum())) + np.repeat(lo - (np.cumsum(times) - times), times)]
             out["key"].append(key[member])
@@ -344,12 +364,12 @@ def _stretches(buckets: int):
         stay = stay[np.argsort(dest, kind="stable")]
         dest = np.sort(dest, kind="stable")
         first = np.flatnonzero(np.r_[True, dest[1:] != dest[:-1]])
-        rows, to = [], []
+        rows, to, squeeze = [], [], zstandard.ZstdCompressor(level=3).compress
         edges = np.append(first, len(dest))
         for a, b in zip(edges[:-1], edges[1:], strict=True):
             own = stay[a:b]
             head_ = pack({c: x[own] for c, x in cols.items()}, STRETCH)
-            rows.append(len(own).to_bytes(4, "little") + head_ + _stretch_bytes(data, begin[own], n[own])[0].tobytes())
+            rows.append(len(own).to_bytes(4, "little") + head_ + squeeze(_stretch_bytes(data, begin[own], n[own])[0].tobytes()))
             to.append(int(dest[a]))
         if later.any():  # negative: ranges already known, by home
             home = int(_home(ranges["key"][:1], buckets)[0])
@@ -370,8 +390,9 @@ def _merge(buckets: int):
                 continue
             counts = [int.from_bytes(p[:4], "little") for p in parts]
             cols = _joined([p[4 : 4 + c * width] for p, c in zip(parts, counts, strict=True)], STRETCH)
-            flat = np.frombuffer(b"".join(p[4 + c * width :] for p, c in zip(parts, counts, strict=True)), np.uint8)
-            gone = repeats_in_bucket(flat, cols["key"], cols["at"].astype(np.int64), cols["n"])
+            grow = zstandard.ZstdDecompressor().decompress
+            flat = np.frombuffer(b"".join(grow(p[4 + c * width :]) for p, c in zip(parts, counts, strict=True)), np.uint8)
+            gone = repeats_in_bucket(flat, cols["hash"], cols["key"], cols["at"].astype(np.int64), cols["n"], cols["gram"])
             if len(gone["key"]):
                 yield _dealt(gone, _home(gone["key"], buckets), RANGE)
 
