@@ -20,8 +20,8 @@ def unit(key: Column, dim: Column, purpose: str) -> Column:
     return (F.conv(F.substring(F.md5(text), 1, 8), 16, 10).cast("long") + F.lit(0.5)) / F.lit(4294967296.0)
 
 
-def normal(key: Column, dim: Column) -> Column:
-    return F.sqrt(F.lit(-2.0) * F.log(unit(key, dim, "n1"))) * F.cos(F.lit(2 * math.pi) * unit(key, dim, "n2"))
+def normal(key: Column, dim: Column, purposes: tuple[str, str] = ("n1", "n2")) -> Column:
+    return F.sqrt(F.lit(-2.0) * F.log(unit(key, dim, purposes[0]))) * F.cos(F.lit(2 * math.pi) * unit(key, dim, purposes[1]))
 
 
 def log_uniform(key: Column, dim: Column, purpose: str, a: float, b: float) -> Column:
@@ -55,7 +55,8 @@ class Recipe:
             return F.get(F.col("embedding"), dim).cast("double")
         if self.name == "F2c":
             centre = unit((F.col("o_custkey") % 50), dim, "c")
-            return centre + F.lit(0.02) * normal(key, dim)
+            # other numbers than the queries' noise, which would else point the same way
+            return centre + F.lit(0.02) * normal(key, dim, ("m1", "m2"))
         return unit(key, dim, "mu")
 
     def pfv(self, spark: SparkSession, sf_dir: str) -> DataFrame:
