@@ -39,7 +39,7 @@ _REST = 44  # bits of the place inside a register's part of the hash range
 
 class _WordHash(dict):
     def __missing__(self, word: bytes) -> int:
-        if len(self) > 2_000_000:
+        if len(self) > 300_000:
             self.clear()
         self[word] = h = xxhash.xxh3_64_intdigest(word)
         return h

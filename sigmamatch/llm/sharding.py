@@ -3,8 +3,9 @@
 The order is (hash of the text, hash of the row's id), so equal texts are neighbours and land in
 one shard unless a splitter has to cut through their group to keep the shards even.  Each round
 counts, in one distributed aggregate, the bytes in 256 steps of every open interval; an interval
-shrinks 256-fold a round until one of its ends meets the tolerance.  If a single text hash weighs
-more than the tolerance, the search goes on among the ids of that text.  Law: ``bytes``.
+shrinks 256-fold a round until one of its ends meets the tolerance of 1 % of a shard.  So a group of
+equal texts is only cut if it weighs more than 2 % of a shard and a splitter falls inside it; then
+the search goes on among the ids of that text.  Law: ``bytes``.
 
 Defined results: a null text counts no bytes (size 1, CRC 0); rows equal in text and id cannot be
 told apart and stay together; an empty table gives an empty result; other columns pass through.
@@ -22,7 +23,7 @@ from .common import stored
 
 SHARDS = 16
 #: Largest distance of a splitter from its place, as a share of a shard.
-TOLERANCE = 0.002
+TOLERANCE = 0.01
 STEPS = 256
 TOP = 1 << 63
 ROWS_PER_RUN = 200_000
@@ -38,15 +39,15 @@ def keyed(docs: DataFrame) -> DataFrame:
     )
 
 
-def _counts(keys: DataFrame, col: str, spans: list[tuple[int, int]]) -> dict[tuple[int, int], int]:
-    """Bytes in each step of each span [lo, hi): one aggregate."""
+def _counts(keys: DataFrame, col: str, spans: list[tuple[int, int]]) -> dict[tuple[int, int], tuple[int, int]]:
+    """Bytes and rows in each step of each span [lo, hi): one aggregate."""
     place = F.lit(None).cast("long")
     for i, (lo, hi) in enumerate(spans):
         width = -(-(hi - lo) // STEPS)
         inside = (F.col(col) >= F.lit(lo)) & (F.col(col) <= F.lit(hi - 1))
         place = F.when(inside, F.lit(i * STEPS) + F.floor(F.expr(f"({col} - {lo}L) div {width}L"))).otherwise(place)
-    rows = keys.select(place.alias("_at"), "_size").where("_at is not null").groupBy("_at").agg(F.sum("_size").alias("n")).collect()
-    return {divmod(int(r["_at"]), STEPS): int(r["n"]) for r in rows}
+    rows = keys.select(place.alias("_at"), "_size").where("_at is not null").groupBy("_at").agg(F.sum("_size").alias("n"), F.count("*").alias("rows")).collect()
+    return {divmod(int(r["_at"]), STEPS): (int(r["n"]), int(r["rows"])) for r in rows}
 
 
 def _refine(keys: DataFrame, col: str, goals: dict[int, float], base: int, tol: float) -> dict[int, tuple[int, int, bool]]:
@@ -60,13 +61,15 @@ def _refine(keys: DataFrame, col: str, goals: dict[int, float], base: int, tol:
             i, width = spans.index((lo, hi)), -(-(hi - lo) // STEPS)
             at = below
             for step in range(STEPS):
-                here = counts.get((i, step), 0)
+                here, rows = counts.get((i, step), (0, 0))
                 if at + here >= goals[g] or step == STEPS - 1:
                     left, right = lo + step * width, min(hi, lo + (step + 1) * width)
                     if abs(goals[g] - at) <= tol:
                         done[g] = (left, at, True)
                     elif abs(at + here - goals[g]) <= tol:
                         done[g] = (right, at + here, True)
+                    elif rows <= 1:  # one document can't be cut: the nearer of its sides
+                        done[g] = (left, at, True) if goals[g] - at <= at + here - goals[g] else (right, at + here, True)
                     elif right - left <= 1:
                         done[g] = (left, at, False)
                     else:
