@@ -34,8 +34,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 LENGTH, GRAM = 50, 16
-#: Text bytes for one bucket of documents and of anchors; least number of buckets.
-BUCKET_BYTES, LEAST_BUCKETS = 2 << 20, 256
+#: Text bytes for one bucket of anchors and for one home of documents; least number of either.
+BUCKET_BYTES, HOME_BYTES, LEAST_BUCKETS = 2 << 20, 8 << 20, 256
 #: Bytes of a task's text that are looked through at once; bytes of a shard.
 CHUNK, SHARD = 4 << 20, 200_000
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F))
@@ -55,9 +55,14 @@ def _scramble(h: np.ndarray) -> np.ndarray:
     return h
 
 
+def _steps(name: str, x: np.ndarray) -> np.ndarray:
+    """Hashes come sorted, so their differences are short."""
+    return np.diff(x, prepend=x.dtype.type(0)) if name == "hash" else x
+
+
 def pack(cols: dict[str, np.ndarray], kinds) -> bytes:
     """Columns as byte planes, which compress well."""
-    return b"".join(np.ascontiguousarray(cols[c], t).view(np.uint8).reshape(-1, np.dtype(t).itemsize).T.tobytes() for c, t in kinds)
+    return b"".join(np.ascontiguousarray(_steps(c, cols[c].astype(t)), t).view(np.uint8).reshape(-1, np.dtype(t).itemsize).T.tobytes() for c, t in kinds)
 
 
 def unpack(data: bytes, kinds) -> dict[str, np.ndarray]:
@@ -67,12 +72,15 @@ def unpack(data: bytes, kinds) -> dict[str, np.ndarray]:
         size = np.dtype(t).itemsize
         planes = np.frombuffer(data, np.uint8, n * size, at).reshape(size, n)
         out[c] = np.ascontiguousarray(planes.T).view(t).reshape(-1)
+        if c == "hash":
+            out[c] = np.cumsum(out[c], dtype=t)
         at += n * size
     return out
 
 
-def _joined(parts: list[bytes], kinds) -> dict[str, np.ndarray]:
-    cols = [unpack(p, kinds) for p in parts]
+def _joined(parts: list[bytes], kinds, grow=None) -> dict[str, np.ndarray]:
+    grow = grow or zstandard.ZstdDecompressor().decompress
+    cols = [unpack(grow(p), kinds) for p in parts]
     return {c: np.concatenate([x[c] for x in cols]) if cols else np.empty(0, t) for c, t in kinds}
 
 
@@ -130,7 +138,8 @@ def _dealt(cols: dict[str, np.ndarray], dest: np.ndarray, kinds) -> pa.RecordBat
     first = np.flatnonzero(np.r_[True, dest[1:] != dest[:-1]]) if len(dest) else np.empty(0, np.int64)
     cols = {c: x[order] for c, x in cols.items()}
     edges = np.append(first, len(dest))
-    data = [pack({c: x[a:b] for c, x in cols.items()}, kinds) for a, b in zip(edges[:-1], edges[1:], strict=True)]
+    squeeze = zstandard.ZstdCompressor(level=3).compress
+    data = [squeeze(pack({c: x[a:b] for c, x in cols.items()}, kinds)) for a, b in zip(edges[:-1], edges[1:], strict=True)]
     return pa.RecordBatch.from_arrays([pa.array(dest[first].astype(np.int64)), pa.array(data, pa.binary())], names=["dest", "data"])
 
 
@@ -172,7 +181,7 @@ def _grouped(batches: Iterator[pa.RecordBatch]) -> Iterator[tuple[int, list[byte
         yield at, parts
 
 
-def _repeated_anchors(texts: DataFrame, buckets: int) -> DataFrame:
+def _repeated_anchors(texts: DataFrame, buckets: int, homes: int) -> DataFrame:
     """Rows (dest, data) of ENTRY, dest being the home of the document: anchors that occur in two documents."""
 
     def look(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -187,7 +196,7 @@ def _repeated_anchors(texts: DataFrame, buckets: int) -> DataFrame:
             each = np.repeat(many, np.diff(np.r_[first, len(order)]))
             # settled here: these only pass through, under negative numbers
             own = {c: x[each] for c, x in cols.items()}
-            yield _dealt(own, -1 - _home(own["key"], buckets), ENTRY)
+            yield _dealt(own, -1 - _home(own["key"], homes), ENTRY)
             flag = np.zeros(len(order), bool)
             flag[first[many]] = True
             cols["n"] = np.where(flag, 0, cols["n"])  # n = 0: the anchor is common in this task
@@ -207,7 +216,7 @@ def _repeated_anchors(texts: DataFrame, buckets: int) -> DataFrame:
             take = np.repeat(many, np.diff(np.r_[first, len(order)])) & (cols["n"] > 0)
             if take.any():
                 cols = {c: x[take] for c, x in cols.items()}
-                yield _dealt(cols, _home(cols["key"], buckets), ENTRY)
+                yield _dealt(cols, _home(cols["key"], homes), ENTRY)
 
     schema = "dest long, data binary"
     return texts.mapInArrow(look, schema).repartition("dest").sortWithinPartitions("dest").mapInArrow(meet, schema)
@@ -342,11 +351,12 @@ def repeats_in_bucket(flat: np.ndarray, anchor: np.ndarray, key: np.ndarray, at:
     return {c: np.concatenate(x) for c, x in out.items()}
 
 
-def _stretches(buckets: int):
+def _stretches(buckets: int, homes: int):
     def cut(docs: pa.Table, entries: pa.Table) -> pa.Table:
         """The documents and the repeated anchors of one home -> stretches by anchor bucket."""
         schema = pa.schema([("dest", pa.int64()), ("data", pa.binary())])
-        texts = {k: t for k, t in zip(docs.column("doc_id").to_pylist(), docs.column("text").to_pylist(), strict=True) if t is not None and k is not None}
+        grow = zstandard.ZstdDecompressor().decompress
+        texts = {k: grow(t) for k, t in zip(docs.column("doc_id").to_pylist(), docs.column("text").to_pylist(), strict=True) if t is not None and k is not None}
         cols = _joined(entries.column("data").to_pylist(), ENTRY)
         if not texts or not len(cols["key"]):
             return schema.empty_table()
@@ -369,32 +379,31 @@ def _stretches(buckets: int):
         for a, b in zip(edges[:-1], edges[1:], strict=True):
             own = stay[a:b]
             head_ = pack({c: x[own] for c, x in cols.items()}, STRETCH)
-            rows.append(len(own).to_bytes(4, "little") + head_ + squeeze(_stretch_bytes(data, begin[own], n[own])[0].tobytes()))
+            head_ = squeeze(head_)
+            rows.append(len(head_).to_bytes(4, "little") + head_ + squeeze(_stretch_bytes(data, begin[own], n[own])[0].tobytes()))
             to.append(int(dest[a]))
         if later.any():  # negative: ranges already known, by home
-            home = int(_home(ranges["key"][:1], buckets)[0])
-            rows.append(pack(ranges, RANGE))
+            home = int(_home(ranges["key"][:1], homes)[0])
+            rows.append(squeeze(pack(ranges, RANGE)))
             to.append(-1 - home)
         return pa.table([pa.array(to, pa.int64()), pa.array(rows, pa.binary())], schema=schema)
 
     return cut
 
 
-def _merge(buckets: int):
-    width = sum(np.dtype(t).itemsize for _, t in STRETCH)
-
+def _merge(homes: int):
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for dest, parts in _grouped(batches):
             if dest < 0:
                 yield pa.RecordBatch.from_arrays([pa.array([-1 - dest] * len(parts), pa.int64()), pa.array(parts, pa.binary())], names=["dest", "data"])
                 continue
-            counts = [int.from_bytes(p[:4], "little") for p in parts]
-            cols = _joined([p[4 : 4 + c * width] for p, c in zip(parts, counts, strict=True)], STRETCH)
             grow = zstandard.ZstdDecompressor().decompress
-            flat = np.frombuffer(b"".join(grow(p[4 + c * width :]) for p, c in zip(parts, counts, strict=True)), np.uint8)
+            sizes = [int.from_bytes(p[:4], "little") for p in parts]
+            cols = _joined([p[4 : 4 + x] for p, x in zip(parts, sizes, strict=True)], STRETCH)
+            flat = np.frombuffer(b"".join(grow(p[4 + x :]) for p, x in zip(parts, sizes, strict=True)), np.uint8)
             gone = repeats_in_bucket(flat, cols["hash"], cols["key"], cols["at"].astype(np.int64), cols["n"], cols["gram"])
             if len(gone["key"]):
-                yield _dealt(gone, _home(gone["key"], buckets), RANGE)
+                yield _dealt(gone, _home(gone["key"], homes), RANGE)
 
     return merge
 
@@ -403,9 +412,9 @@ def _cleaned(docs: pa.Table, ranges: pa.Table) -> pa.Table:
     cols = _joined(ranges.column("data").to_pylist(), RANGE)
     order = np.lexsort((cols["at"], cols["key"]))
     key, at, end = cols["key"][order], cols["at"][order].astype(np.int64), (cols["at"].astype(np.int64) + cols["n"])[order]
-    rows = []
+    rows, grow = [], zstandard.ZstdDecompressor().decompress
     for doc_id, text in zip(docs.column("doc_id").to_pylist(), docs.column("text").to_pylist(), strict=True):
-        data = text or b""
+        data = grow(text) if text is not None else b""
         lo, hi = (np.searchsorted(key, doc_id, "left"), np.searchsorted(key, doc_id, "right")) if doc_id is not None else (0, 0)
         kept, removed, spans, last = [], 0, 0, 0
         if hi > lo:
@@ -421,15 +430,22 @@ def _cleaned(docs: pa.Table, ranges: pa.Table) -> pa.Table:
     return pa.table([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
+def _squeezed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    squeeze = zstandard.ZstdCompressor(level=3).compress
+    for batch in batches:
+        texts = [None if t is None else squeeze(t) for t in batch.column(1).to_pylist()]
+        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.binary())], names=["doc_id", "text"])
+
+
 def remove_repeats(docs: DataFrame) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256), one row per document."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.encode(F.col("text").cast("string"), "UTF-8").alias("text"))
     total = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     buckets = max(LEAST_BUCKETS, -(-total // BUCKET_BYTES))
-    named = texts.where("doc_id is not null")
-    entries = _repeated_anchors(named, buckets)
-    # one plan, so that both meetings of the documents read one exchange of the texts
-    homed = texts.select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(buckets)).alias("dest"))
-    found = homed.groupBy("dest").cogroup(entries.groupBy("dest")).applyInArrow(_stretches(buckets), "dest long, data binary")
-    ranges = found.repartition("dest").sortWithinPartitions("dest").mapInArrow(_merge(buckets), "dest long, data binary")
+    homes = max(LEAST_BUCKETS, -(-total // HOME_BYTES))
+    entries = _repeated_anchors(texts.where("doc_id is not null"), buckets, homes)
+    # one plan, so that both meetings of the documents read one exchange of the compressed texts
+    homed = texts.mapInArrow(_squeezed, "doc_id long, text binary").select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(homes)).alias("dest"))
+    found = homed.groupBy("dest").cogroup(entries.groupBy("dest")).applyInArrow(_stretches(buckets, homes), "dest long, data binary")
+    ranges = found.repartition("dest").sortWithinPartitions("dest").mapInArrow(_merge(homes), "dest long, data binary")
     return homed.groupBy("dest").cogroup(ranges.groupBy("dest")).applyInArrow(_cleaned, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
