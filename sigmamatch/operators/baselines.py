@@ -23,35 +23,46 @@ def _squared(a: Column, b: Column, w: Column | None = None) -> Column:
     return F.aggregate(diff, F.lit(0.0), lambda s, t: s + t)
 
 
-def nn(db: DataFrame, queries: DataFrame, k: int = 1, weights: str | None = None, shape: np.ndarray | None = None) -> DataFrame:
+def nn(db: DataFrame, queries: DataFrame, k: int = 1, weights: str | None = None, shape: np.ndarray | None = None, backend: str = "arrow") -> DataFrame:
     """k nearest means per query, ties included: (qid, id, distance, rank).
 
     weights: None, or "query" for 1 / sigma_q^2 per feature.  shape: a matrix A for the distance
-    sqrt((x - q)' A (x - q)), which takes the Arrow route.
+    sqrt((x - q)' A (x - q)).  Each Arrow batch keeps its own k best; backend="sql" compares pairs in
+    generated code instead (no shape).
     """
-    if shape is not None:
-        pairs = None
-        for batch in query_batches(queries):
-            part = db.select("id", "mu").mapInArrow(_ellipsoid(batch, np.asarray(shape, float), k), "qid long, id long, distance double")
-            pairs = part if pairs is None else pairs.unionByName(part)
-    else:
+    if backend == "sql":
         q = F.broadcast(queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma")))
         w = F.transform("q_sigma", lambda s: F.lit(1.0) / (s * s)) if weights == "query" else None
         pairs = db.select("id", "mu").crossJoin(q).select("qid", "id", F.sqrt(_squared(F.col("mu"), F.col("q_mu"), w)).alias("distance"))
+    else:
+        pairs = None
+        for batch in query_batches(queries):
+            part = db.select("id", "mu").mapInArrow(_nearest(batch, weights == "query", None if shape is None else np.asarray(shape, float), k), "qid long, id long, distance double")
+            pairs = part if pairs is None else pairs.unionByName(part)
+        if pairs is None:
+            pairs = db.sparkSession.createDataFrame([], "qid long, id long, distance double")
     return pairs.withColumn("rank", F.rank().over(W.partitionBy("qid").orderBy("distance"))).where(F.col("rank") <= k)
 
 
-def _ellipsoid(q: Queries, shape: np.ndarray, k: int):
+def _nearest(q: Queries, weighted: bool, shape: np.ndarray | None, k: int):
+    def distances(x: np.ndarray) -> np.ndarray:
+        out = np.empty((len(x), len(q.ids)))
+        step = max(1, 4_000_000 // max(1, q.mu.size))
+        for lo in range(0, len(x), step):
+            diff = x[lo : lo + step, None, :] - q.mu[None]
+            if shape is not None:
+                out[lo : lo + step] = np.einsum("nqi,ij,nqj->nq", diff, shape, diff)
+            else:
+                out[lo : lo + step] = (diff * diff * (1 / (q.sigma * q.sigma))[None] if weighted else diff * diff).sum(2)
+        return np.sqrt(out)
+
     def run(batches):
         for batch in batches:
-            if not batch.num_rows:
-                continue
-            ids, x = np.asarray(batch.column(0), np.int64), matrix(batch.column(1))
-            diff = x[:, None, :] - q.mu[None]
-            dist = np.sqrt(np.einsum("nqi,ij,nqj->nq", diff, shape, diff))
-            bar = np.sort(dist, axis=0)[min(k, len(dist)) - 1]
-            row, col = np.nonzero(dist <= bar[None])
-            yield pa.RecordBatch.from_arrays([pa.array(np.array(q.ids, np.int64)[col]), pa.array(ids[row]), pa.array(dist[row, col])], names=["qid", "id", "distance"])
+            if batch.num_rows:
+                ids, dist = np.asarray(batch.column(0), np.int64), distances(matrix(batch.column(1)))
+                bar = np.partition(dist, min(k, len(dist)) - 1, axis=0)[min(k, len(dist)) - 1]
+                row, col = np.nonzero(dist <= bar[None])
+                yield pa.RecordBatch.from_arrays([pa.array(np.array(q.ids, np.int64)[col]), pa.array(ids[row]), pa.array(dist[row, col])], names=["qid", "id", "distance"])
 
     return run
 

@@ -104,7 +104,7 @@ def _partial(q: Queries, combine: str, prior: bool, k: int | None, log_threshold
             ids, ld = _batch_scores(batch, q, combine, prior)
             m, s = lse.np_merge(m, s, *lse.np_pairs(ld))
             if k is not None:
-                bar = np.sort(ld, axis=0)[-min(k, len(ld))] if len(ld) > k else np.full(n, -np.inf)
+                bar = np.partition(ld, len(ld) - k, axis=0)[len(ld) - k] if len(ld) > k else np.full(n, -np.inf)
             else:
                 with np.errstate(divide="ignore"):
                     bar = log_threshold + m + np.log(s) - 1e-9  # the partition's own total is a lower bound of the total
