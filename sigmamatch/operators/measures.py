@@ -18,7 +18,7 @@ def precision_recall(results: DataFrame, truth: DataFrame) -> DataFrame:
 def relative(costs: DataFrame, base: str = "scan") -> DataFrame:
     """(kind, method, cost, percent of the scan, speed-up) from rows (kind, method, cost)."""
     scan = costs.where(F.col("method") == base).select("kind", F.col("cost").alias("_base"))
-    return costs.join(scan, "kind").select("kind", "method", "cost", (F.col("cost") / F.col("_base") * 100).alias("percent"), (F.col("_base") / F.col("cost")).alias("speedup"))
+    return costs.join(scan, "kind").select("kind", "method", "cost", F.try_divide(F.col("cost") * 100, F.col("_base")).alias("percent"), F.try_divide(F.col("_base"), F.col("cost")).alias("speedup"))
 
 
 def filter_quality(candidates: DataFrame, truth: DataFrame) -> DataFrame:

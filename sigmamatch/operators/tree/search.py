@@ -120,7 +120,8 @@ def _kth(ld: np.ndarray, k: int) -> float:
     return float(np.sort(ld)[-k]) if len(ld) >= k else -math.inf
 
 
-def _search(tree: Tree, pages: Pages, q: Queries, combine: str, k: int | None, threshold: float | None, digits: int | None, certify: bool) -> list[tuple]:
+def _search(tree: Tree, pages: Pages, q: Queries, combine: str, k: int | None, threshold: float | None, digits: int | None, certify: bool) -> tuple[list[tuple], list[tuple]]:
+    """Answer rows, and one row of page counts for every query, answered or not."""
     n = len(q.ids)
     hull, floor = pages.bounds(q, combine)
     log_n = np.log(pages.n)[None]
@@ -169,15 +170,16 @@ def _search(tree: Tree, pages: Pages, q: Queries, combine: str, k: int | None, t
                 ids[i], lds[i] = ids[i][keep], lds[i][keep]
         read |= take
         batch *= 4
-    out = []
+    out, costs = [], []
     for i in range(n):
         top = np.argsort(-lds[i], kind="stable")
         cost = int(read[i].sum()), pages.inner, int(pages.n[read[i]].sum())
+        costs.append((q.ids[i], *cost))
         for id_, ld in zip(ids[i][top], lds[i][top], strict=True):
             p_low, p_high = math.exp(ld - high[i]), math.exp(ld - low[i])
             sure = p_high - p_low < (0.5 * 10.0**-digits if digits is not None else 1e-12)
             out.append((q.ids[i], int(id_), float(ld), (p_low + p_high) / 2 if sure else None, p_low, p_high, int((lds[i] > ld).sum()) + 1, bool(decided[i]), *cost))
-    return out
+    return out, costs
 
 
 def _answer(tree: Tree, queries: DataFrame, combine: str, **kind) -> DataFrame:
@@ -185,10 +187,18 @@ def _answer(tree: Tree, queries: DataFrame, combine: str, **kind) -> DataFrame:
     rows: list[tuple] = []
     if len(pages.ids):
         for q in query_batches(queries, max(1, PAIR_LIMIT // len(pages.ids))):
-            rows += _search(tree, pages, q, combine, **kind)
+            rows += _search(tree, pages, q, combine, **kind)[0]
     return spark.createDataFrame(rows, RESULT)
 
 
+def page_reads(tree: Tree, queries: DataFrame, k: int | None = None, threshold: float | None = None, digits: int | None = None, certify: bool = True, combine: str = "variance") -> DataFrame:
+    """(qid, leaf_read, inner_read, rows_read) for every query, also for those without an answer."""
+    pages, rows = Pages(tree), []
+    for q in query_batches(queries, max(1, PAIR_LIMIT // max(1, len(pages.ids)))) if len(pages.ids) else []:
+        rows += _search(tree, pages, q, combine, k, threshold, digits, certify)[1]
+    return tree.members.sparkSession.createDataFrame(rows, "qid long, leaf_read long, inner_read long, rows_read long")
+
+
 def mliq(tree: Tree, queries: DataFrame, k: int = 1, digits: int | None = None, combine: str = "variance", plan: str = "tree") -> DataFrame:
     """The k most likely objects; ``digits`` asks for probabilities exact to so many places.
 

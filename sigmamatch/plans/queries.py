@@ -514,8 +514,8 @@ def tree_page_accesses(spark, sf_dir):
     tree = build.build(db, 16)
     leaf = tree.leaf_pages.count()
     rows = [(kind, "scan", float(leaf * 10)) for kind in ("mliq", "tiq_020", "tiq_080")]
-    for kind, df in (("mliq", search.mliq(tree, q, 1)), ("tiq_020", search.tiq(tree, q, 0.2)), ("tiq_080", search.tiq(tree, q, 0.8))):
-        read = df.groupBy("qid").agg(F.max("leaf_read").alias("n")).agg(F.sum("n")).first()[0]
+    for kind, options in (("mliq", {"k": 1}), ("tiq_020", {"threshold": 0.2}), ("tiq_080", {"threshold": 0.8})):
+        read = search.page_reads(tree, q, **options).agg(F.sum("leaf_read")).first()[0]
         rows.append((kind, "tree", float(read or 0)))
     boxes = baselines.box_tree_reads(db, q, leaf=16).agg(F.sum("leaf_read")).first()[0]
     rows.append(("mliq", "boxes", float(boxes)))
