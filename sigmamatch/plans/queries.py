@@ -14,7 +14,6 @@ from ..functions import bounds, cost
 from ..functions.density import log_density_point
 from ..operators import baselines, identify, measures, quant, versions
 from ..operators.tree import build, search
-from ..operators.tree.local import ParamTree
 from ..sources import model
 from ..sources.io import kept, load, work_dir
 from ..sources.workload import F1, F1B, F2, F2C, Recipe, picture
@@ -524,13 +523,12 @@ def tree_page_accesses(spark, sf_dir):
 
 @named()
 def split_rule_ablation(spark, sf_dir):
-    """Pages read per query by split rule, in-memory trees on the clustered data."""
-    db, q = F2C.pfv(spark, sf_dir).orderBy("id").limit(2_000), F2C.queries(spark, sf_dir, 10).collect()
-    pdf = db.toPandas()
-    rows = []
+    """Pages read per query by split rule, trees over all rows of the clustered data."""
+    db, q = kept(F2C.pfv(spark, sf_dir)), kept(F2C.queries(spark, sf_dir, 10))
+    asked, rows = q.count(), []
     for rule in ("access_cost", "thumb", "mu_only", "sigma_only", "widest", "random"):
-        tree = ParamTree.build(pdf["id"], np.array(pdf["mu"].tolist()), np.array(pdf["sigma"].tolist()), capacity=16, rule=rule)
-        n = sum(1 for x in tree.nodes() if x.level == 0)
-        read = [tree.mliq(r["mu"], r["sigma"], 1)[1]["leaf_read"] for r in q]
-        rows.append((rule, n, float(np.mean(read)), float(np.mean(read)) / n))
+        tree = build.build(db, 16, rule)
+        n = tree.leaf_pages.count()
+        read = float(search.page_reads(tree, q, k=1).agg(F.sum("leaf_read")).first()[0] or 0) / asked
+        rows.append((rule, n, read, read / n))
     return spark.createDataFrame(rows, "rule string, leaves long, leaf_read double, share double")

@@ -73,3 +73,10 @@ def test_running_vectors_and_repeats(spark, tmp_path):
     want = both.groupBy("user_id").agg(F.count("*").alias("n"), F.avg(F.log("value")).alias("mu")).collect()
     assert all(last[r.user_id].n == r.n and abs(last[r.user_id].mu - r.mu) < 1e-9 for r in want)
     assert stream.session_pfv(events).count() >= 0 and stream.windowed_pfv(events, "7 days", "1 day").count() > 0
+
+
+def test_split_rules_are_compared_over_all_rows(spark, monkeypatch):
+    seen, whole = [], engine.build.build
+    monkeypatch.setattr(engine.build, "build", lambda db, *a, **o: seen.append(db.count()) or whole(db, *a, **o))
+    assert engine.QUERIES["split_rule_ablation"](spark, SF).count() == 6
+    assert seen == [load(spark, SF, "orders").count()] * 6
