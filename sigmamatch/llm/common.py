@@ -23,8 +23,8 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """The folder that every executor can see: ``spark.checkpoint.dir`` of the session.
 
-    Only where neither the setting nor a checkpoint folder exists (tests on one machine) is a
-    temporary folder made.
+    Only in a local session without either (tests on one machine) is a temporary folder made; on a
+    cluster that raises, since executors can't see each other's folders.
     """
     sc = spark.sparkContext
     conf = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
@@ -33,6 +33,8 @@ def shared_dir(spark: SparkSession) -> str:
             sc.setCheckpointDir(conf)
         return conf.rstrip("/")
     if not sc._jsc.sc().getCheckpointDir().isDefined():
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="spark-checkpoint-"))
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 
@@ -55,14 +57,27 @@ def unit_hash(*cols: Column) -> Column:
     return (F.conv(F.substring(F.md5(key), 1, 8), 16, 10).cast("long") + F.lit(0.5)) / F.lit(4294967296.0)
 
 
-def fits_broadcast(df: DataFrame, rows: int) -> bool:
-    """Whether a stored table of narrow rows is small enough to be sent to every executor."""
-    return df.limit(rows + 1).count() <= rows
+#: Largest table, in bytes of its values, that a join sends to every executor.
+BROADCAST_BYTES = 16 << 20
 
 
-def near(left: DataFrame, right: DataFrame, on, how: str = "inner", rows: int = 200_000) -> DataFrame:
-    """Join with ``right`` broadcast if it has at most ``rows`` rows, else by exchanges that skew handling can split."""
-    return left.join(F.broadcast(right) if fits_broadcast(right, rows) else right, on, how)
+def table_bytes(df: DataFrame) -> int:
+    """Bytes of the values of a stored table: one aggregate."""
+    width = F.lit(0)
+    for field in df.schema.fields:
+        kind, col = field.dataType.typeName(), F.col(f"`{field.name}`")
+        if kind in ("string", "binary"):
+            width = width + F.coalesce(F.octet_length(col), F.lit(0)) + 16
+        elif kind == "array":
+            width = width + F.greatest(F.size(col), F.lit(0)) * 8 + 24
+        else:
+            width = width + 8
+    return int(df.agg(F.sum((width + 8).cast("long"))).first()[0] or 0)
+
+
+def near(left: DataFrame, right: DataFrame, on, how: str = "inner", limit: int = BROADCAST_BYTES) -> DataFrame:
+    """Join with ``right`` broadcast if it is counted to hold at most ``limit`` bytes, else by exchanges that skew handling can split."""
+    return left.join(F.broadcast(right) if table_bytes(right) <= limit else right, on, how)
 
 
 def components(edges: DataFrame) -> DataFrame:

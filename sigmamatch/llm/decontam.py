@@ -132,4 +132,4 @@ def decontaminate(docs: DataFrame, items: DataFrame) -> DataFrame:
     if found is None:
         return docs
     gone = stored(found.select(F.col("key").alias("_gone")).distinct(), "contaminated")
-    return near(docs, gone, row_key() == F.col("_gone"), "left_anti", rows=1_000_000)
+    return near(docs, gone, row_key() == F.col("_gone"), "left_anti")

@@ -1,11 +1,16 @@
 """Main text of web pages by paths that the pages of a host agree on.
 
-A page is read once into blocks of text, each under its open elements.  Every container gets a
-score: its text outside links and outside furniture (menus, headers, footers, asides, forms,
-adverts, notices, comments), with a bonus for elements that mark an article.  The page votes for
-the generalised path (tags and classes without digits, from the root) of its best container; votes
-are summed per host in Spark, and pages are read again and cut out by the path that won on their
-host.  A page without that path is cut out by its own best container.
+A page is read once into blocks of text, each under its open elements.  Furniture (menus, headers,
+footers, asides, forms, adverts, notices, comments) holds no text.  A page's candidate is found from
+the outside in: a container is left for an inner one if only links stay outside, or if the inner one
+is marked as the article (by element, role or name), the outer one isn't, and it holds most of the
+text.  The page votes for the candidate's generalised path (tags and classes without digits, from
+the root); votes are summed per host in Spark, and pages are read again and cut out by the path that
+won on their host: all containers on it but those that are mostly links.  A page without that path
+is cut out by its own candidate.
+
+A path is a chained 128-bit hash, so nodes are made, counted and compared in constant time each,
+however deep a page is nested; nothing recurses.
 
 Defined results: null or empty html, or a page without text, gives an empty string; a page whose
 url has no host votes in the group of its empty host; repeated rows repeat; an empty table gives an
@@ -16,9 +21,11 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from collections.abc import Iterator
 
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -44,11 +51,15 @@ FURNITURE_ROLES = frozenset("navigation banner contentinfo complementary search
 ARTICLE_NAMES = re.compile(r"(?:^|[\s_-])(?:article|post|entry|content|story|main|body-text|articlebody|text)(?=$|[\s_-])", re.I)
 
 
+#: A container is taken for teasers if links make up this share of its text.
+LINKED = 0.5
+
+
 class Node:
-    __slots__ = ("tag", "label", "parent", "furniture", "bonus", "text", "link", "path")
+    __slots__ = ("tag", "label", "parent", "block", "around", "furniture", "linked", "marked", "text", "link", "key", "inside")
 
     def __init__(self, tag: str, attrs: str, parent: Node | None) -> None:
-        self.tag, self.parent, self.text, self.link, self.path = tag, parent, 0, 0, None
+        self.tag, self.parent, self.text, self.link, self.inside = tag, parent, 0, 0, False
         self.label, name, role = tag, "", ""
         if attrs and "=" in attrs:
             for k, *values in ATTR.findall(attrs):
@@ -60,19 +71,33 @@ class Node:
                     name += " " + value
                     if k == "class":
                         self.label = tag + "".join("." + c for c in sorted({re.sub(r"\d+", "", x) for x in value.lower().split()}) if c)
+        #: The innermost block element here, whose text this is.
+        self.block = parent.block if parent is not None and tag in INLINE else self
+        #: The innermost container that holds it.
+        self.around = None if parent is None else parent if parent.tag in CONTAINERS and not parent.furniture else parent.around
+        self.linked = tag == "a" or (parent is not None and parent.linked)
         self.furniture = (parent is not None and parent.furniture) or tag in FURNITURE or role in FURNITURE_ROLES or bool(name and tag not in ("body", "html", "article", "main") and FURNITURE_NAMES.search(name))
-        self.bonus = 2.0 if tag in ("article", "main") or role in ("main", "article") else 1.3 if name and ARTICLE_NAMES.search(name) else 1.0
+        self.marked = 2 if tag in ("article", "main") or role in ("main", "article") else 1 if name and tag not in ("body", "html") and ARTICLE_NAMES.search(name) else 0
+        self.key = xxhash.xxh3_128_digest((parent.key if parent is not None else b"") + self.label.encode("utf-8", "surrogatepass"))
 
     def where(self) -> str:
-        if self.path is None:
-            self.path = (self.parent.where() + ">" if self.parent else "") + self.label
-        return self.path
+        """The path in words."""
+        labels, node = [], self
+        while node is not None:
+            labels.append(node.label)
+            node = node.parent
+        return ">".join(reversed(labels))
+
+    @property
+    def own(self) -> int:
+        """Text outside links."""
+        return self.text - self.link
 
 
-def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
-    """(innermost block element, raw text) in page order, without furniture; and all containers."""
+def read_page(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
+    """(innermost block element, raw text) in page order, without furniture; and all elements, parents first."""
     root = Node("#", "", None)
-    stack, out, containers = [root], [], []
+    stack, out, nodes, open_ = [root], [], [root], Counter()
     holder, pieces, links, at = root, [], 0, 0
     end, find = len(page), TOKEN.search
 
@@ -80,24 +105,21 @@ def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
         nonlocal pieces, links
         if pieces:
             raw = "".join(pieces)
-            if raw.strip():
+            n = len(raw.strip())
+            if n:
                 out.append((holder, raw))
-                n = len(raw.strip())
-                node: Node | None = holder
-                while node is not None:
-                    node.text += n
-                    node.link += min(n, links)
-                    node = node.parent
+                holder.text += n
+                holder.link += min(n, links)
             pieces, links = [], 0
 
     def close_to(depth: int) -> None:
         nonlocal holder
-        if any(n.tag not in INLINE for n in stack[depth:]):
+        if stack[-1].block is not stack[depth - 1].block:
             flush()
-            del stack[depth:]
-            holder = next(n for n in reversed(stack) if n.tag not in INLINE)
-        else:
-            del stack[depth:]
+        for n in stack[depth:]:
+            open_[n.tag] -= 1
+        del stack[depth:]
+        holder = stack[-1].block
 
     while at < end:
         m = find(page, at)
@@ -105,7 +127,7 @@ def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
         if stop > at and not stack[-1].furniture:
             piece = page[at:stop]
             pieces.append(piece)
-            if any(n.tag == "a" for n in stack[-3:]):
+            if stack[-1].linked:
                 links += len(piece)
         if not m:
             break
@@ -115,13 +137,13 @@ def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
             continue
         tag = tag.lower()
         if m[1] or m[4]:
-            for depth in range(len(stack) - 1, 0, -1):
-                if stack[depth].tag == tag:
-                    close_to(depth)
-                    break
-            else:
-                if tag not in INLINE:
-                    flush()
+            if open_[tag] > 0:
+                depth = len(stack) - 1
+                while stack[depth].tag != tag:
+                    depth -= 1
+                close_to(depth)
+            elif tag not in INLINE:
+                flush()
             continue
         if tag in RAW:
             close = re.compile(r"</" + re.escape(tag) + r"(?=[\s/>])[^>]*>?", re.I).search(page, at)
@@ -132,8 +154,8 @@ def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
             continue
         if tag in VOID:
             continue
-        if tag in CLOSES_P or tag in SIBLINGS:
-            shut = {"p"} if tag in CLOSES_P else SIBLINGS[tag]
+        shut = {"p"} if tag in CLOSES_P else SIBLINGS.get(tag)
+        if shut and any(open_[t] > 0 for t in shut):
             for depth in range(len(stack) - 1, 0, -1):
                 if stack[depth].tag in shut:
                     close_to(depth)
@@ -143,58 +165,61 @@ def blocks(page: str) -> tuple[list[tuple[Node, str]], list[Node]]:
                     break
                 elif stack[depth].tag == "table":
                     break
-        node = Node(tag, m[3] or m[6] or "", stack[-1])
-        if (m[3] or m[6] or "").endswith("/") and tag not in INLINE and tag not in CONTAINERS:
+        attrs = m[3] or m[6] or ""
+        if attrs.endswith("/") and tag not in INLINE and tag not in CONTAINERS:
             continue
+        node = Node(tag, attrs, stack[-1])
+        nodes.append(node)
         if tag not in INLINE:
             flush()
             holder = node
-            if tag in CONTAINERS and not node.furniture:
-                containers.append(node)
         stack.append(node)
+        open_[tag] += 1
     flush()
-    return out, containers
+    for node in reversed(nodes):  # children before parents
+        if node.parent is not None and node.text:
+            node.parent.text += node.text
+            node.parent.link += node.link
+    return out, nodes
 
 
-def best(containers: list[Node]) -> Node | None:
-    """The container with the most text outside links; of nested ones with nearly as much, the inner."""
-    top, score = None, 0.0
-    for node in containers:
-        own = (node.text - node.link) * node.bonus
-        if own > 0 and own >= (score * 0.95 if top is not None and _inside(node, top) else score * 1.000001):
-            top, score = node, max(score, own)
-    return top
+def _container(node: Node) -> bool:
+    return node.tag in CONTAINERS and not node.furniture and node.text > 0
 
 
-def _inside(node: Node, outer: Node) -> bool:
-    while node is not None:
-        if node is outer:
-            return True
-        node = node.parent
-    return False
-
-
-def cut(found: list[tuple[Node, str]], containers: list[Node], path: str | None) -> str:
-    chosen = [n for n in containers if n.text and n.where() == path] if path else []
+def best(nodes: list[Node]) -> Node | None:
+    """The page's candidate, from the outside in."""
+    top: Node | None = None
+    for node in nodes:  # parents come before what they hold
+        if not _container(node) or not node.own:
+            continue
+        if top is None:
+            top = node
+            continue
+        if node.around is not top:
+            continue  # only containers directly inside the candidate are asked
+        if node.own == top.own or (node.marked > top.marked or (node.marked and not top.marked)) and 2 * node.own > top.own:
+            top = node
+    if top is None or top.marked:
+        return top
+    # the article may be under containers that hold less than most of the text each
+    marked = [n for n in nodes if n.marked == 2 and _container(n) and n.link < LINKED * n.text]
+    return max(marked, key=lambda n: n.own, default=top)
+
+
+def cut(found: list[tuple[Node, str]], nodes: list[Node], path: bytes | None) -> str:
+    chosen = [n for n in nodes if n.key == path and _container(n) and n.link < LINKED * n.text] if path else []
     if not chosen:
-        top = best(containers)
+        top = best(nodes)
         chosen = [top] if top else []
-    elif len(chosen) > 1 and any(n.tag in ("div", "section", "td", "blockquote") for n in chosen):
-        most = max(n.text - n.link for n in chosen)  # one path may also be used by teasers
-        chosen = [n for n in chosen if n.text - n.link >= 0.2 * most]
     if not chosen:
         parts = [raw for _, raw in found]
     else:
-        inside: dict[int, bool] = {id(n): True for n in chosen}
-
-        def under(node: Node | None) -> bool:
-            if node is None:
-                return False
-            if id(node) not in inside:
-                inside[id(node)] = under(node.parent)
-            return inside[id(node)]
-
-        parts = [raw for node, raw in found if under(node)]
+        for n in chosen:
+            n.inside = True
+        for n in nodes:
+            n.inside = n.inside or (n.parent is not None and n.parent.inside)
+        parts = [raw for node, raw in found if node.inside]
     return " ".join(t for t in (" ".join((html.unescape(raw) if "&" in raw else raw).split()) for raw in parts) if t)
 
 
@@ -204,34 +229,38 @@ def host_of(url: str | None) -> str:
 
 
 def host_paths(pages: DataFrame) -> DataFrame:
-    """(host, path): the generalised path with the most votes; ties go to the first in order."""
+    """(host, path, shown): the hash of the path with the most votes, ties to the least, and the path in words."""
 
     def vote(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            votes: dict[tuple[str, str], int] = {}
+            votes: dict[tuple[str, bytes], int] = {}
+            shown: dict[tuple[str, bytes], str] = {}
             for url, page in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                top = best(blocks(page.as_py() or "")[1])
+                top = best(read_page(page.as_py() or "")[1])
                 if top is not None:
-                    key = host_of(url), top.where()
+                    key = host_of(url), top.key
                     votes[key] = votes.get(key, 0) + 1
-            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in votes], pa.string()), pa.array([k[1] for k in votes], pa.string()), pa.array(votes.values(), pa.int64())], names=["host", "path", "votes"])
+                    if key not in shown:
+                        shown[key] = top.where()
+            yield pa.RecordBatch.from_arrays([pa.array([k[0] for k in votes], pa.string()), pa.array([k[1] for k in votes], pa.binary()), pa.array(shown.values(), pa.string()), pa.array(votes.values(), pa.int64())], names=["host", "path", "shown", "votes"])
 
-    votes = pages.select("url", "html").mapInArrow(vote, "host string, path string, votes long")
-    summed = votes.groupBy("host", "path").agg(F.sum("votes").alias("votes"))
-    return summed.groupBy("host").agg(F.min_by("path", F.struct(-F.col("votes"), F.col("path"))).alias("path"))
+    votes = pages.select("url", "html").mapInArrow(vote, "host string, path binary, shown string, votes long")
+    summed = votes.groupBy("host", "path").agg(F.sum("votes").alias("votes"), F.min("shown").alias("shown"))
+    first = summed.groupBy("host").agg(F.min(F.struct((-F.col("votes")).alias("v"), "path", "shown")).alias("b"))
+    return first.select("host", "b.path", "b.shown")
 
 
 def extract(pages: DataFrame) -> DataFrame:
     """(page_id, url, text, n_chars), one row per page."""
     slim = pages.select(F.col("page_id").cast("long"), F.col("url").cast("string"), F.col("html").cast("string"))
-    paths = stored(host_paths(slim), "host-paths")
+    paths = stored(host_paths(slim).select("host", "path"), "host-paths")
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), r"^\s*(?:[a-zA-Z][a-zA-Z0-9+.-]*:)?//(?:[^/?#@]*@)?([^/?#:]+)", 1))
 
     def take(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = []
             for page, path in zip(batch.column(2), batch.column(3).to_pylist(), strict=True):
-                texts.append(cut(*blocks(page.as_py() or ""), path))
+                texts.append(cut(*read_page(page.as_py() or ""), path))
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(texts, pa.string()), pa.array(map(len, texts), pa.int64())], names=["page_id", "url", "text", "n_chars"])
 
     full = near(slim.withColumn("host", host), paths, "host", "left").select("page_id", "url", "html", "path")

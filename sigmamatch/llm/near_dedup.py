@@ -356,7 +356,7 @@ def keep_one(docs: DataFrame) -> DataFrame:
     verdict = stored(near_duplicates(docs).select(F.col("doc_id").alias("_id"), "kept"), "verdict")
     repeated = stored(verdict.where("_id is not null").groupBy("_id").count().where("count > 1").select("_id"), "repeated")
     gone = stored(verdict.where("not kept").select("_id").distinct(), "gone")
-    out = near(docs, gone, docs["doc_id"] == gone["_id"], "left_anti", rows=1_000_000)
+    out = near(docs, gone, docs["doc_id"] == gone["_id"], "left_anti")
     if repeated.limit(1).count():
         again = near(out, repeated, out["doc_id"] == repeated["_id"], "left_semi").dropDuplicates(["doc_id", "text"])
         out = near(out, repeated, out["doc_id"] == repeated["_id"], "left_anti").unionByName(again)
