@@ -1,8 +1,9 @@
 import hashlib
 import random
 import re
+import time
 
-from sigmamatch.llm.pii import BASE, find, train
+from sigmamatch.llm.pii import BASE, KINDS, find, train
 
 PLAIN = {
     "email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+",
@@ -49,8 +50,49 @@ def test_labelers_are_weighed_and_spans_added(spark):
     rows += [(200, None), (201, ""), (201, "")]
     df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 as c", "2 as spans")
     model = train(df)
-    assert all(r["hit"] > r["alarm"] for r in model["rates"])
+    assert all(r["hit"] > r["alarm"] for r in model["rates"].values())
     out = {r.doc_id: r for r in find(df).collect()}
+    assert {k for _, k in model["rates"]} == {KINDS.index(k) for k in ("email", "local_phone", "iban")}
     assert "local_phone" in out[3].spans and "email" in out[3].spans and "iban" in out[105].spans
     assert out[200].spans == "" and out[200].n_email == 0
     assert find(df.limit(0)).count() == 0
+
+
+def test_recall_of_added_spans(spark):
+    """Planted kinds that the base doesn't have, among text that looks a little like them."""
+    rng, rows, want = random.Random(2), [], {}
+    shapes = {
+        "name": lambda: f"Dr. {rng.choice(['Anna', 'Peter', 'Lucía', 'Jean'])} {rng.choice(['Smith', 'Weber', 'Ruiz'])}",
+        "address": lambda: rng.choice([f"{rng.randint(1, 999)} Old Mill Road", f"Hauptstraße {rng.randint(1, 99)}", f"Calle Mayor, {rng.randint(1, 99)}"]),
+        "national_id": lambda: f"{rng.randint(100, 600)}-{rng.randint(10, 99)}-{rng.randint(1000, 9999)}",
+        "iban": lambda: f"DE{rng.randint(10, 99)} 3704 0044 0532 0130 {rng.randint(10, 99)}",
+        "local_phone": lambda: f"({rng.randint(200, 899)}) 555-{rng.randint(1000, 9999)}",
+    }
+    said = {"name": "signed by", "address": "my address is", "national_id": "social security", "iban": "bank account", "local_phone": "phone"}
+    for i in range(400):
+        kind = rng.choice(list(shapes))
+        head, span = f"some words {said[kind] if i % 3 else 'and'} ", shapes[kind]()
+        rows.append((i, head + span + rng.choice([". More words", ", and more", ""])))
+        want[i] = f"{kind}:{len(head)}:{len(head) + len(span)}"
+    got = {r.doc_id: r.spans.split(",") for r in find(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert sum(want[i] in got[i] for i in want) >= 0.9 * len(want)
+    assert sum(len(x) for x in got.values()) <= 1.1 * len(want)
+
+
+def test_long_texts_take_linear_time(spark):
+    rng = random.Random(1)
+    numbers = " ".join("%016d," % rng.randrange(10**16) for _ in range(60_000))  # 1 MB
+    wide = "".join("Dr. Anna Smith 123-45-6789 a@b.de " for _ in range(20_000))
+    df = spark.createDataFrame([(1, numbers), (2, wide), (3, "+1 (017) 555-7713\ufffe\uffff a@b.com")], "doc_id long, text string")
+    find(df.where("doc_id = 3"), train(df)).collect()
+    model, began = train(df), time.time()
+    out = {r.doc_id: r for r in find(df, model).collect()}
+    assert time.time() - began < 10
+    assert out[1].n_card == sum(luhn(n.strip(",")) for n in numbers.split()) and out[2].n_email == 20_000
+    assert out[3].spans == "phone:0:17,email:20:27"
+
+
+def test_no_python_workers(spark):
+    df = spark.createDataFrame([(1, "a@b.de")], "doc_id long, text string")
+    plan = find(df, train(df))._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
