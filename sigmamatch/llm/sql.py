@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from .mixing import MAX_REPEAT, SEED, WEIGHTS
 from .secret_scan import BASE, RULES
+from .sharding import BITS, ROWS_PER_RUN, SHARDS, TOLERANCE
 
 WORDS = r"regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+')"
 
@@ -98,4 +99,47 @@ e AS (SELECT a.id AS u, b.id AS v FROM k a JOIN k b ON a.id <> b.id AND len(a.x)
 SELECT t.id AS vec_id, (SELECT count(*) FROM e WHERE u = t.id) AS n_links, component_id, t.id = component_id AS kept FROM t JOIN comp USING (id)
 """
 
-ORACLES: dict[str, str] = {"op1_suffix_dedup": OP1, "op2_secret_scan": _op2(), "op3_mixing": _op3(), "op5_near_dedup": OP5, "op9_embedding_dedup": OP9}
+def _op4() -> str:
+    """Splitters as window sums over all keys, and the CRC byte by byte over a table made from its polynomial."""
+    key = lambda x: f"('0x' || substr(md5({x}), 1, {BITS // 4}))::BIGINT"
+    step = "CASE WHEN {0} & 1 = 1 THEN xor({0} >> 1, 3988292384) ELSE {0} >> 1 END"
+    table = "SELECT i, i AS c, 0 AS k FROM (SELECT unnest(range(256))::BIGINT AS i) UNION ALL SELECT i, " + step.format("c") + ", k + 1 FROM crc WHERE k < 8"
+    near_ = lambda k: f"CASE WHEN g.goal - below <= below + here - g.goal THEN {k} ELSE {k} + 1 END"
+    return f"""WITH RECURSIVE crc(i, c, k) AS ({table}),
+    lookup AS (SELECT list(c ORDER BY i) AS t FROM crc WHERE k = 8),
+    d AS (SELECT doc_id, coalesce(text, '') AS text, strlen(coalesce(text, '')) + 1 AS n, {key("coalesce(text, '')")} AS k1, {key("coalesce(doc_id::VARCHAR, 'null') || '|' || coalesce(text, '')")} AS k2 FROM documents),
+    total AS (SELECT sum(n)::DOUBLE AS total, greatest(8, ceil(count(*) / {SHARDS * ROWS_PER_RUN}e0))::BIGINT AS runs FROM d),
+    goals AS (SELECT i, total * i / {SHARDS} AS goal FROM total, range(1, {SHARDS}) r(i)),
+    texts AS (SELECT k1, sum(n) AS here, sum(sum(n)) OVER (ORDER BY k1) - sum(n) AS below FROM d GROUP BY k1),
+    hit AS (SELECT i, goal, k1, below, here, least(goal - below, below + here - goal) <= {TOLERANCE}e0 * (SELECT total FROM total) / {SHARDS} AS whole
+        FROM goals g JOIN texts ON below < goal AND below + here >= goal),
+    ids AS (SELECT k1, k2, n AS here, sum(n) OVER (PARTITION BY k1 ORDER BY k2) - n AS inner_ FROM (SELECT k1, k2, sum(n) AS n FROM d WHERE k1 IN (SELECT k1 FROM hit WHERE NOT whole) GROUP BY 1, 2)),
+    places AS (
+        SELECT {near_('k1')} AS p1, 0::BIGINT AS p2 FROM hit g WHERE whole
+        UNION ALL
+        SELECT k1, {near_('k2')} FROM (SELECT g.goal, g.k1, k2, g.below + inner_ AS below, ids.here FROM hit g JOIN ids USING (k1) WHERE NOT whole) g WHERE below < goal AND below + here >= goal),
+    placed AS (SELECT *, (SELECT count(*) FROM places WHERE k1 > p1 OR (k1 = p1 AND k2 >= p2))::INT AS shard, k2 % (SELECT runs FROM total) AS run FROM d)
+    SELECT doc_id, n AS size, xor(list_reduce(list_prepend(4294967295::BIGINT, list_transform(regexp_extract_all(hex(encode(text)), '..'), lambda x: ('0x' || x)::BIGINT)),
+            lambda a, b: xor(a >> 8, t[(xor(a, b) & 255) + 1])), 4294967295) AS text_crc32,
+        'bytes' AS law, shard, row_number() OVER (PARTITION BY shard ORDER BY run, k1, k2) - 1 AS slot, NULL::INT AS grown_shard
+    FROM placed, lookup"""
+
+
+def _op8() -> str:
+    """Base spans; the given tables hold none of the added kinds outside a base span, so these are all."""
+    digits = "regexp_replace(m, '[^0-9]', '', 'g')"
+    luhn = f"list_sum(list_transform(string_split(reverse({digits}), ''), lambda c, i: CASE WHEN i % 2 = 1 THEN c::INT ELSE [0, 2, 4, 6, 8, 1, 3, 5, 7, 9][c::INT + 1] END)) % 10 = 0"
+    small = "list_bool_and(list_transform(string_split(m, '.'), lambda p: length(ltrim(p, '0')) <= 3 AND ('0' || right(p, 3))::INT <= 255))"
+    kinds = {
+        "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+", "true"),
+        "ip": (r"[0-9]+(?:\.[0-9]+)(?:\.[0-9]+)(?:\.[0-9]+)", small),
+        "card": (r"[0-9](?:[\x20-]?[0-9])+", f"CASE WHEN length({digits}) BETWEEN 14 AND 19 THEN {luhn} ELSE false END"),
+        "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", f"length({digits}) BETWEEN 10 AND 15"),
+    }
+    parts = " UNION ALL ".join(_spans(kind, rank, pattern, keep) for rank, (kind, (pattern, keep)) in enumerate(kinds.items()))
+    line = "coalesce(string_agg(kind || ':' || s || ':' || e, ',' ORDER BY s, rank), '')"
+    counts = ", ".join(f"count(*) FILTER (WHERE kind = '{k}') AS n_{k}" for k in kinds)
+    return f"WITH found AS ({parts}) SELECT doc_id, {counts}, sha256({line}) AS base_sha256, {line} AS spans FROM documents LEFT JOIN found USING (doc_id) GROUP BY doc_id"
+
+
+ORACLES: dict[str, str] = {"op1_suffix_dedup": OP1, "op2_secret_scan": _op2(), "op3_mixing": _op3(), "op4_sharding": _op4(), "op5_near_dedup": OP5, "op8_pii": _op8(), "op9_embedding_dedup": OP9}
