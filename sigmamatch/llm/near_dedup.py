@@ -2,10 +2,11 @@
 
 A document's set holds the 64-bit hashes of its distinct five-word shingles.  384 registers keep,
 per bucket of the hash, the leading zeros and ten following bits of the smallest rest.  An empty
-register borrows the value of a filled one, chosen by a fixed random order, so small sets fill
-their bands with independent draws too.  64 bands of six registers give the buckets of
-candidates; a pair at similarity 0.75 misses all bands with probability 4e-6.  Texts with equal
-word sequences are collapsed first, so copies never pair.
+register borrows the value and the place of a filled one, chosen by a fixed random order, so small sets
+fill their bands with independent draws too.  64 bands of six registers give the buckets of
+candidates; a pair at similarity 0.75 misses all bands with probability 4e-6.  A set of one or two
+shingles links with equal sets only and has one bucket, named by the whole set, so short texts don't
+meet by chance.  Texts with equal word sequences are collapsed first, so copies never pair.
 
 Candidates are compared by the collision-corrected estimate from the registers: every member of a
 bucket with one head, what isn't near it with further heads from the head's cluster and from the
@@ -13,7 +14,9 @@ rest, and what is then left of a bucket in different clusters with each other.
 joins two documents into a cluster.  Links are confirmed inside clusters on whole sets,
 ``100 * intersection >= 75 * union``: a cluster is cut into blocks, block pairs go to different
 tasks, and a block pair returns a spanning forest of its links, never the links.  In a cluster of
-over 2048 documents, what is confirmed with the head is settled and only the rest meets the others.
+over 2048 documents, what is confirmed with the head is settled and only the rest meets the others,
+either all of the cluster or bucket by bucket (buckets with the same members once), whichever sends
+fewer sets: a long chain of documents is never compared all with all.
 
 Defined results: null or white text has no shingles and links with nothing; fewer than five words
 make one shingle; rows with a null id have no component and stay; rows with equal ids are taken for
@@ -33,6 +36,8 @@ from pyspark.sql import functions as F
 from .common import components, near, spanning_forest, stored
 
 WORDS, PERCENT = 5, 75
+#: Sets of fewer shingles link with equal sets only: of two and three, two thirds are shared at most.
+SMALL = 3
 REGISTERS, BAND, MANTISSA = 384, 6, 10
 _REST = 44  # bits of the place inside a register's part of the hash range
 
@@ -99,16 +104,19 @@ def registers(values: np.ndarray) -> np.ndarray:
     return out
 
 
-def band_keys(regs: np.ndarray) -> np.ndarray:
-    """64 hashes of six registers each, empty registers filled from others."""
+def band_keys(regs: np.ndarray, values: np.ndarray) -> np.ndarray:
+    """64 hashes of six registers each, empty registers filled from others; one hash for a set that links with equal sets only."""
+    if len(values) < SMALL:
+        return np.array([xxhash.xxh3_64_intdigest(values.tobytes())], np.uint64)
     full, filled = regs.astype(np.uint64), np.flatnonzero(regs)
     if len(filled) < REGISTERS:
         empty = np.flatnonzero(regs == 0)
-        full[empty] = full[filled[np.argmin(_ASK[empty][:, filled], axis=1)]]
+        donor = filled[np.argmin(_ASK[empty][:, filled], axis=1)]
+        full[empty] = full[donor] | ((donor + 1).astype(np.uint64) << np.uint64(16))
     full = full.reshape(-1, BAND)
     h = np.arange(len(full), dtype=np.uint64) * _MIX[0]
     for i in range(BAND):
-        h = _scramble(h ^ (full[:, i] + np.uint64(i << 16)))
+        h = _scramble(h ^ (full[:, i] + np.uint64(i << 32)))
     return h
 
 
@@ -136,7 +144,7 @@ def signatures(docs: DataFrame) -> DataFrame:
                 seq.append(xxhash.xxh3_128_digest(b" ".join(words)))
                 own = registers(values) if len(values) else None
                 regs.append(None if own is None else own.tobytes())
-                bands.append(None if own is None else band_keys(own).view(np.int64).tolist())
+                bands.append(None if own is None else band_keys(own, values).view(np.int64).tolist())
             cols = [pa.array(n, pa.int64()), pa.array(seq, pa.binary()), pa.array(regs, pa.binary()), pa.array(bands, pa.list_(pa.int64()))]
             yield pa.RecordBatch.from_arrays([batch.column(0), *cols], names=["doc_id", "n_shingles", "seq", "regs", "bands"])
 
@@ -315,13 +323,35 @@ def _link(docs: DataFrame, reps: DataFrame, members: DataFrame) -> DataFrame | N
         placed = placed.join(main, "rid", "left").withColumn("main", F.coalesce("main", F.lit(0)))
     else:
         placed = placed.withColumn("main", F.lit(0))
-    dealt = _in_blocks(placed.select("rid", "label", "main"), "label", BLOCK)
-    full = dealt.join(sets, "rid").repartition("label", "b1", "b2").sortWithinPartitions("label", "b1", "b2")
-    links = full.select("label", "b1", "b2", "own", "rid", "shingles").mapInArrow(_block_links, "u long, v long")
+    groups = placed.where(F.col("n") <= LARGE) if settled is not None else placed
+    groups = groups.select(F.xxhash64("label").alias("group"), "rid", "main")
+    if settled is not None:
+        groups = groups.unionByName(_large_groups(stored(placed.where(F.col("n") > LARGE).select("rid", "label", "main"), "large"), members))
+    dealt = _in_blocks(stored(groups, "groups"), "group", BLOCK)
+    full = dealt.join(sets, "rid").repartition("group", "b1", "b2").sortWithinPartitions("group", "b1", "b2")
+    links = full.select("group", "b1", "b2", "own", "rid", "shingles").mapInArrow(_block_links, "u long, v long")
     links = stored(links if settled is None else links.unionByName(settled), "links")
     return components(links)
 
 
+def _large_groups(large: DataFrame, members: DataFrame) -> DataFrame:
+    """(group, rid, main) of clusters whose pairs are verified: whole, or by their buckets if that sends fewer sets."""
+    blocks = lambda c: F.ceil(F.col(c) / BLOCK)
+    sent = F.col("o") * (blocks("o") + blocks("m")) + F.col("m") * blocks("o")
+    sizes = [(F.count("*") - F.sum("main")).alias("o"), F.sum("main").alias("m")]
+    whole = large.groupBy("label").agg(*sizes).select("label", sent.alias("whole"))
+    # a pair at the threshold shares a bucket, so the cluster's part of every bucket holds all pairs that may link
+    inside = stored(near(members.select("key", "rid"), large, "rid"), "inside")
+    name = [F.bit_xor(F.xxhash64("rid")).alias("x"), F.sum(F.xxhash64("rid").cast("decimal(38,0)")).alias("y")]
+    parts = inside.groupBy("label", "key").agg(*sizes, *name).where("o > 0 and o + m > 1")
+    parts = stored(parts.groupBy("label", "x", "y", "o", "m").agg(F.min("key").alias("key")), "buckets")
+    apart = parts.groupBy("label").agg(F.sum(sent).alias("apart"))
+    chosen = stored(whole.join(apart, "label", "left").select("label", (F.coalesce("apart", F.lit(0)) < F.col("whole")).alias("by_bucket")), "chosen")
+    marked = near(large, chosen, "label")
+    kept = near(near(inside, chosen.where("by_bucket").select("label"), "label", "left_semi"), parts.select("label", "key"), ["label", "key"], "left_semi")
+    return marked.where("not by_bucket").select(F.xxhash64("label").alias("group"), "rid", "main").unionByName(kept.select(F.xxhash64("label", "key").alias("group"), "rid", "main"))
+
+
 def _shared(sets: list[np.ndarray]) -> np.ndarray:
     """Sizes of all pairwise intersections, by products of 0/1 matrices over chunks of the shingles."""
     lengths = np.array([len(x) for x in sets])
@@ -353,11 +383,13 @@ def _block_links(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def keep_one(docs: DataFrame) -> DataFrame:
     """The rows of ``docs`` that stay: the smallest id of each component; of equal rows, one."""
-    verdict = stored(near_duplicates(docs).select(F.col("doc_id").alias("_id"), "kept"), "verdict")
-    repeated = stored(verdict.where("_id is not null").groupBy("_id").count().where("count > 1").select("_id"), "repeated")
-    gone = stored(verdict.where("not kept").select("_id").distinct(), "gone")
-    out = near(docs, gone, docs["doc_id"] == gone["_id"], "left_anti")
+    verdict = stored(near_duplicates(docs).select("doc_id", "kept"), "verdict")
+    repeated = stored(verdict.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select(F.col("doc_id").alias("id")), "repeated")
+    gone = stored(verdict.where("not kept").select(F.col("doc_id").alias("id")).distinct(), "gone")
+    whole = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    named = docs.select(whole, F.col("doc_id").cast("long").alias("id"), F.col("text").cast("string").alias("text"))
+    out = near(named, gone, "id", "left_anti")
     if repeated.limit(1).count():
-        again = near(out, repeated, out["doc_id"] == repeated["_id"], "left_semi").dropDuplicates(["doc_id", "text"])
-        out = near(out, repeated, out["doc_id"] == repeated["_id"], "left_anti").unionByName(again)
-    return out
+        again = near(out, repeated, "id", "left_semi").dropDuplicates(["id", "text"])
+        out = near(out, repeated, "id", "left_anti").unionByName(again)
+    return out.select(*[F.col(f"row.`{c}`") for c in docs.columns])

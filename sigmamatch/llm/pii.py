@@ -29,7 +29,7 @@ import math
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
+from .common import let, stored
 
 # The base patterns, in the order in which kinds are listed, in possessive form.
 BASE = {
@@ -73,11 +73,6 @@ BEFORE = 40
 ROUNDS, SMOOTH, ACCEPT = 40, 0.5, 0.5
 
 
-def let(value: Column, use) -> Column:
-    """``use`` of a value that is computed once."""
-    return F.get(F.transform(F.array(value), use), F.lit(0))
-
-
 def matches(text: Column, pattern: str, holds: str | None = None) -> Column:
     """array<struct<s, e, m, before>> of the leftmost non-overlapping matches of a pattern without groups."""
     none = F.array().cast("array<struct<s:int,e:int,m:string,before:string>>")

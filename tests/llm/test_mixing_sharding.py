@@ -50,6 +50,8 @@ def test_emit_repeats_rows(spark):
 def test_shards_are_even_and_slots_gapless(spark):
     data = [(i, ("copied text " * 3) if i % 3 == 0 else f"text {i} " * (i % 23 + 1)) for i in range(5000)] + [(None, None), (7, "")]
     df = spark.createDataFrame(data, "doc_id long, text string").withColumn("shard", F.lit("clash"))
+    for c in ("_size", "_k1", "k1", "k2", "n", "run", "nth", "before", "row", "size"):
+        df = df.withColumn(c, F.lit("clash"))
     out = shard(df).collect()
     assert len(out) == len(data)
     per = {}
@@ -58,7 +60,7 @@ def test_shards_are_even_and_slots_gapless(spark):
     assert sorted(per) == list(range(16))
     sizes = [sum(r["size"] for r in v) for v in per.values()]
     mean = sum(sizes) / 16
-    assert max(abs(x - mean) for x in sizes) <= 0.02 * mean + 200
+    assert max(abs(x - mean) for x in sizes) <= 0.004 * mean + 400
     for v in per.values():
         assert sorted(r.slot for r in v) == list(range(len(v)))
     assert shard(df.limit(0)).count() == 0

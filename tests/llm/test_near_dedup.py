@@ -51,7 +51,8 @@ def test_agrees_with_all_pairs(spark):
 
 def test_keep_one_and_odd_rows(spark):
     rows = [(1, "a b c d e f"), (2, "a b c d e f"), (1, "a b c d e f"), (None, "a b c d e f"), (5, None), (6, "x")]
-    df = spark.createDataFrame(rows, "doc_id long, text string")
+    df = spark.createDataFrame(rows, "doc_id long, text string").selectExpr("*", "1 as _id", "2 as id", "3 as kept", "4 as row")
+    assert keep_one(df).columns == df.columns
     assert sorted((r.doc_id or 0) for r in keep_one(df).collect()) == [0, 1, 5, 6]
     assert keep_one(df.limit(0)).count() == 0
     assert near_duplicates(df.limit(0)).count() == 0
@@ -67,3 +68,29 @@ def test_blocks_and_settled_members(spark, monkeypatch):
     rows = corpus()
     out = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in out} == brute(rows)
+
+
+def test_short_texts_do_not_share_buckets():
+    from collections import Counter
+
+    from sigmamatch.llm.near_dedup import _WordHash, band_keys, registers, shingle_set
+
+    hashes, seen = _WordHash(), Counter()
+    for i in range(100_000):  # 1 to 8 words, all different
+        values = shingle_set([b"w%d" % i, *[b"v%d_%d" % (i, j) for j in range(i % 8)]], hashes)
+        seen.update(set(band_keys(registers(values), values).tolist()))
+    assert max(seen.values()) <= 4 and sum(n > 1 for n in seen.values()) < 1000
+
+
+def test_chains_are_verified_by_bucket(spark, monkeypatch):
+    from sigmamatch.llm import near_dedup
+
+    monkeypatch.setattr(near_dedup, "BLOCK", 4)
+    monkeypatch.setattr(near_dedup, "LARGE", 20)
+    rng = random.Random(3)
+    words, rows = [f"a{i}" for i in range(120)], []
+    for i in range(120):  # each differs from the one before in one place, so the ends share nothing
+        words[i] = f"b{rng.randrange(10**6)}"
+        rows.append((i, " ".join(words)))
+    out = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in out} == brute(rows) and {r.component_id for r in out} == {0}
