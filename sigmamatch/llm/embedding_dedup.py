@@ -3,9 +3,13 @@
 Cosine >= t between unit vectors is a distance of at most eps = sqrt(2 - 2t).  Vectors are turned
 to principal axes (fitted on a bounded sample; a rotation changes no distance, only how much can be
 skipped), put in order of their grid cells of width eps on the leading axes, and cut into blocks.
-Block pairs whose bounding boxes are farther apart than eps are never made; inside a pair, both
-intervals are halved again and again and provably distant halves skipped.  What is left is
-multiplied in single precision, and every cosine near the threshold is computed in double.
+The sequence of blocks is joined with itself recursively by intervals: sixteen neighbours make an
+interval of the next level, with a box on the leading axes; from the whole sequence down, each pair of
+intervals is replaced by the pairs of their parts, and pairs farther apart than eps are left out.  One
+level is one distributed join on the interval, of at most 16 x 16 parts a pair.  Inside a pair of
+blocks the recursion goes on by halving, down to pieces of 256 vectors.  What is left is multiplied in
+single precision, and every cosine near the threshold is computed in double, from the values as given
+(single or double; scaled by a power of two first, so no square overflows).
 
 Equal vectors are collapsed first and carry their number.  A block pair returns sums of links and a
 spanning forest of its links, never the links, so dense groups stay small.
@@ -25,17 +29,21 @@ import xxhash
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import FloatType
 
 from .common import components, near, spanning_forest, stored
 
 THRESHOLD = 0.9
 BLOCK, LEAF, CELL_DIMS = 2048, 256, 6
+#: Parts of an interval; axes of its box.
+FAN, BOX_DIMS = 16, 8
 #: Rows that the rotation is fitted on.
 AXES_SAMPLE = 4096
 
 
-def _packed(vectors: DataFrame) -> DataFrame:
-    """(vec_id, key, dim, raw): raw is the float32 vector, or null if it can't link."""
+def _packed(vectors: DataFrame, kind: str) -> DataFrame:
+    """(vec_id, key, dim, raw): raw is the vector as ``kind`` (f4 or f8), or null if it can't link."""
+    width = int(kind[1])
 
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -44,22 +52,28 @@ def _packed(vectors: DataFrame) -> DataFrame:
                 v = value.as_py()
                 raw = None
                 if v and None not in v:
-                    x = np.array(v, np.float32)
+                    x = np.array(v, kind)
                     if np.isfinite(x).all() and x.any():
-                        raw = (x + np.float32(0)).tobytes()
+                        raw = (x + x.dtype.type(0)).tobytes()
                 keys.append(None if raw is None else xxhash.xxh3_128_digest(raw))
-                dims.append(0 if raw is None else len(raw) // 4)
+                dims.append(0 if raw is None else len(raw) // width)
                 raws.append(raw)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.binary()), pa.array(dims, pa.int32()), pa.array(raws, pa.binary())], names=["vec_id", "key", "dim", "raw"])
 
-    return vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<float>").alias("embedding")).mapInArrow(pack, "vec_id long, key binary, dim int, raw binary")
+    return vectors.select(F.col("vec_id").cast("long"), F.col("embedding").cast("array<float>" if kind == "f4" else "array<double>").alias("embedding")).mapInArrow(pack, "vec_id long, key binary, dim int, raw binary")
 
 
-def _axes(reps: DataFrame) -> dict[int, bytes]:
+def _scaled(x: np.ndarray) -> np.ndarray:
+    """Doubles whose largest component is near 1: the same directions to the last bit."""
+    x = x.astype(np.float64)
+    return np.ldexp(x, -np.frexp(np.abs(x).max(-1, keepdims=True))[1])
+
+
+def _axes(reps: DataFrame, kind: str) -> dict[int, bytes]:
     """Principal axes by length of vector, from at most AXES_SAMPLE vectors."""
     by: dict[int, list[np.ndarray]] = {}
     for r in reps.orderBy(F.xxhash64("key")).limit(AXES_SAMPLE).select("dim", "raw").collect():
-        x = np.frombuffer(r["raw"], np.float32).astype(np.float64)
+        x = _scaled(np.frombuffer(r["raw"], kind))
         by.setdefault(r["dim"], []).append(x / np.linalg.norm(x))
     out = {}
     for dim, rows in by.items():
@@ -70,26 +84,26 @@ def _axes(reps: DataFrame) -> dict[int, bytes]:
 
 
 def _turned(raw: np.ndarray, axes: bytes | None) -> np.ndarray:
-    x = raw.astype(np.float64)
+    x = _scaled(raw)
     x /= np.linalg.norm(x, axis=1)[:, None]
     return x @ np.frombuffer(axes, np.float64).reshape(x.shape[1], -1) if axes else x
 
 
-def _in_order(reps: DataFrame, axes: dict[int, bytes], eps: float) -> DataFrame:
+def _in_order(reps: DataFrame, axes: dict[int, bytes], eps: float, kind: str) -> DataFrame:
     """Add the grid cell on the leading axes, as one string that sorts like the cells."""
 
     def cells(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             out = []
             for dim, raw in zip(batch.column(2).to_pylist(), batch.column(4).to_pylist(), strict=True):
-                x = _turned(np.frombuffer(raw, np.float32).reshape(1, dim), axes.get(dim))[0, :CELL_DIMS]
+                x = _turned(np.frombuffer(raw, kind).reshape(1, dim), axes.get(dim))[0, :CELL_DIMS]
                 out.append("".join(chr(97 + int(c)) for c in np.floor((x + 1) / eps)))
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(out, pa.string())], names=[*batch.schema.names, "cell"])
 
     return reps.mapInArrow(cells, "rid long, key binary, dim int, weight long, raw binary, cell string")
 
 
-def _blocks(ordered: DataFrame, axes: dict[int, bytes]) -> DataFrame:
+def _blocks(ordered: DataFrame, axes: dict[int, bytes], kind: str) -> DataFrame:
     """One row per block of consecutive vectors: ids, weights, raw vectors and the box on all axes."""
     schema = "block long, dim int, n int, lo array<double>, hi array<double>, ids binary, weights binary, raw binary"
 
@@ -100,7 +114,7 @@ def _blocks(ordered: DataFrame, axes: dict[int, bytes]) -> DataFrame:
         raws: list[bytes] = []
 
         def block() -> pa.RecordBatch:
-            x = _turned(np.frombuffer(b"".join(raws), np.float32).reshape(len(ids), dim), axes.get(dim))
+            x = _turned(np.frombuffer(b"".join(raws), kind).reshape(len(ids), dim), axes.get(dim))
             row = [[first + number], [dim], [len(ids)], [x.min(0).tolist()], [x.max(0).tolist()], [np.array(ids, np.int64).tobytes()], [np.array(weights, np.int64).tobytes()], [b"".join(raws)]]
             kinds = [pa.int64(), pa.int32(), pa.int32(), pa.list_(pa.float64()), pa.list_(pa.float64()), pa.binary(), pa.binary(), pa.binary()]
             return pa.RecordBatch.from_arrays([pa.array(c, k) for c, k in zip(row, kinds, strict=True)], names=["block", "dim", "n", "lo", "hi", "ids", "weights", "raw"])
@@ -150,7 +164,7 @@ def _pair_links(a: np.ndarray, b: np.ndarray, same: bool, axes: bytes | None, th
         cos = sa[a0:a1] @ sb[b0:b1].T
         linked = cos >= threshold
         for i, j in zip(*np.nonzero(np.abs(cos - threshold) < 1e-5), strict=True):
-            x, y = a[a0 + i].astype(np.float64), b[b0 + j].astype(np.float64)
+            x, y = _scaled(a[a0 + i]), _scaled(b[b0 + j])
             linked[i, j] = (x @ y) / (np.sqrt(x @ x) * np.sqrt(y @ y)) >= threshold
         if same:
             linked &= np.arange(b0, b1)[None, :] > np.arange(a0, a1)[:, None]
@@ -158,31 +172,57 @@ def _pair_links(a: np.ndarray, b: np.ndarray, same: bool, axes: bytes | None, th
             yield a0, b0, linked
 
 
-def _joined(blocks: DataFrame, axes: dict[int, bytes], threshold: float) -> DataFrame:
-    """(u, v, links): v null: u has so many links here; else an edge of the forest."""
-    eps = (2 - 2 * threshold) ** 0.5
-    first = lambda c: F.floor((F.get(c, F.lit(0)) + 1) / eps)
-    box = blocks.select("block", "dim", "lo", "hi")
-    left = box.withColumn("_cell", F.explode(F.sequence(first("lo") - 1, first("hi") + 1)))
-    right = box.select(F.col("block").alias("block2"), F.col("dim").alias("dim2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
-    right = right.withColumn("_cell2", F.explode(F.sequence(first("lo2"), first("hi2"))))
+def _gap(dims: int) -> F.Column:
+    """Squared distance of the boxes (lo, hi) and (lo2, hi2) on the leading axes."""
+    out = F.lit(0.0)
+    for i in range(dims):
+        apart = F.greatest(F.get("lo", F.lit(i)) - F.get("hi2", F.lit(i)), F.get("lo2", F.lit(i)) - F.get("hi", F.lit(i)), F.lit(0.0))
+        out = out + F.coalesce(apart * apart, F.lit(0.0))
+    return out
+
+
+def _block_pairs(blocks: DataFrame, eps: float) -> DataFrame:
+    """(block, block2) of the blocks that are within eps: the sequence joined with itself, from the top down."""
+    last = blocks.agg(F.max(F.col("block").bitwiseAND((1 << 32) - 1)).alias("n"), F.max(F.shiftright("block", 32)).alias("p")).first()
+    step = (last["n"] or 0) + 1
+    at = F.shiftright("block", 32) * step + F.col("block").bitwiseAND((1 << 32) - 1)  # place in the sequence
+    sides = [f(F.get(c, F.lit(i))).alias(f"{c}{i}") for c, f in (("lo", F.min), ("hi", F.max)) for i in range(BOX_DIMS)]
+    pack = lambda c: F.array(*[F.col(f"{c}{i}") for i in range(BOX_DIMS)]).alias(c)
+    levels, size = [blocks.select(at.alias("node"), "dim", "lo", "hi")], ((last["p"] or 0) + 1) * step
+    while size > 1:
+        up = levels[-1].groupBy(F.floor(F.col("node") / FAN).cast("long").alias("node"), "dim").agg(*sides).select("node", "dim", pack("lo"), pack("hi"))
+        levels.append(stored(up, "intervals"))
+        size = -(-size // FAN)
+    other = lambda df: df.select(F.col("node").alias("node2"), F.col("dim").alias("dim2"), F.col("lo").alias("lo2"), F.col("hi").alias("hi2"))
+    pairs = levels[-1].select("node", F.col("node").alias("node2"), "dim")  # one interval for each length of vector
+    for level in reversed(levels[:-1]):
+        upper = lambda c: F.floor(F.col(c) / FAN).cast("long")
+        pairs = pairs.withColumnsRenamed({"node": "up", "node2": "up2", "dim": "of"})
+        left = pairs.join(level.withColumn("up", upper("node")), (pairs["up"] == upper("node")) & (pairs["of"] == level["dim"])).drop(pairs["up"]).drop("up", "of")
+        both = left.join(other(level).withColumn("_up2", upper("node2")), (F.col("up2") == F.col("_up2")) & (F.col("dim") == F.col("dim2")))
+        pairs = stored(both.where((F.col("node") <= F.col("node2")) & (_gap(BOX_DIMS) <= F.lit(eps * eps + 1e-9))).select("node", "node2", "dim"), "interval-pairs")
+    block = lambda c: F.shiftleft(F.floor(F.col(c) / step).cast("long"), 32) + F.col(c) % step
+    near_ = pairs.select(block("node").alias("block"), block("node2").alias("block2"))
+    # at the blocks themselves the boxes on all axes decide
+    box = blocks.select("block", "lo", "hi")
+    full = near_.join(box, "block").join(box.withColumnsRenamed({"block": "block2", "lo": "lo2", "hi": "hi2"}), "block2")
     gap = F.aggregate(
         F.zip_with(F.zip_with("lo", "hi2", lambda x, y: x - y), F.zip_with("lo2", "hi", lambda x, y: x - y), lambda x, y: F.greatest(x, y, F.lit(0.0))),
         F.lit(0.0), lambda s, g: s + g * g,
     )
-    pairs = (
-        left.join(right, (F.col("_cell") == F.col("_cell2")) & (F.col("dim") == F.col("dim2")))
-        .where((F.col("block") <= F.col("block2")) & (gap <= F.lit(eps * eps + 1e-9)))
-        .select("block", "block2").distinct()
-    )
-    pairs = stored(pairs, "block-pairs")
+    return stored(full.where(gap <= F.lit(eps * eps + 1e-9)).select("block", "block2"), "block-pairs")
+
+
+def _joined(blocks: DataFrame, axes: dict[int, bytes], threshold: float, kind: str) -> DataFrame:
+    """(u, v, links): v null: u has so many links here; else an edge of the forest."""
+    pairs = _block_pairs(blocks, (2 - 2 * threshold) ** 0.5)
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for row in range(batch.num_rows):
                 one = {n: batch.column(n)[row].as_py() for n in batch.schema.names}
                 dim = one["dim"]
-                a, b = (np.frombuffer(one[c], np.float32).reshape(-1, dim) for c in ("raw", "raw2"))
+                a, b = (np.frombuffer(one[c], kind).reshape(-1, dim) for c in ("raw", "raw2"))
                 ia, ib, wa, wb = (np.frombuffer(one[c], np.int64) for c in ("ids", "ids2", "weights", "weights2"))
                 na, nb = np.zeros(len(a), np.int64), np.zeros(len(b), np.int64)
                 u, v = [], []
@@ -207,12 +247,14 @@ def _joined(blocks: DataFrame, axes: dict[int, bytes], threshold: float) -> Data
 
 def near_vectors(vectors: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """(vec_id, n_links, component_id, kept), one row per row of ``vectors``."""
-    rows = stored(_packed(vectors), "vectors")
+    element = vectors.schema["embedding"].dataType
+    kind = "f4" if isinstance(getattr(element, "elementType", None), FloatType) else "f8"
+    rows = stored(_packed(vectors, kind), "vectors")
     linked = rows.where("key is not null and vec_id is not null")
     reps = stored(linked.groupBy("key").agg(F.min("vec_id").alias("rid"), F.count("*").alias("weight"), F.first("dim").alias("dim"), F.first("raw").alias("raw")), "distinct").select("rid", "key", "dim", "weight", "raw")
-    axes = _axes(reps)
-    blocks = stored(_blocks(_in_order(reps, axes, (2 - 2 * threshold) ** 0.5), axes), "blocks")
-    found = stored(_joined(blocks, axes, threshold), "links")
+    axes = _axes(reps, kind)
+    blocks = stored(_blocks(_in_order(reps, axes, (2 - 2 * threshold) ** 0.5, kind), axes, kind), "blocks")
+    found = stored(_joined(blocks, axes, threshold, kind), "links")
     counts = found.where("v is null").groupBy(F.col("u").alias("rid")).agg(F.sum("links").alias("links"))
     labels = components(found.where("v is not null")).withColumnRenamed("node", "rid")
     known = stored(reps.select("key", "rid", "weight").join(counts, "rid", "left").join(labels, "rid", "left").select("key", "rid", "weight", "links", "label"), "classes")

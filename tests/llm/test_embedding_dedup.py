@@ -43,3 +43,15 @@ def test_odd_tables(spark):
     df = spark.createDataFrame(rows, "vec_id long, embedding array<float>").selectExpr("*", "1 as key", "2 as links")
     assert sorted((r.vec_id or 0, r.n_links, r.kept) for r in near_vectors(df).collect()) == [(0, 0, True), (5, 2, True), (5, 2, True), (7, 2, False)]
     assert near_vectors(df.limit(0)).count() == 0
+
+
+def test_doubles_are_compared_as_doubles(spark):
+    small, turn = 1e-9, 0.9
+    a, b = [1e300, 0.0, 0.0], [turn * 1e-300, (1 - turn**2) ** 0.5 * 1e-300, 0.0]
+    c = [0.0, 1.0, 0.0]
+    d = [0.0, turn - small, (1 - (turn - small) ** 2) ** 0.5]  # just below the threshold, in doubles only
+    e = [0.0, turn + small, (1 - (turn + small) ** 2) ** 0.5]
+    rows = list(enumerate([a, b, c, d, e, [5e-324, 0.0, 0.0]]))
+    out = {r.vec_id: r for r in near_vectors(spark.createDataFrame(rows, "vec_id long, embedding array<double>")).collect()}
+    assert out[5].component_id == 0 and out[4].component_id == 2 and out[0].n_links >= 1
+    assert out[2].n_links == 1 and out[3].n_links == 1 and out[4].n_links == 2  # 3 and 4 are near each other
