@@ -143,24 +143,9 @@ def _dealt(cols: dict[str, np.ndarray], dest: np.ndarray, kinds) -> pa.RecordBat
     return pa.RecordBatch.from_arrays([pa.array(dest[first].astype(np.int64)), pa.array(data, pa.binary())], names=["dest", "data"])
 
 
-# The primes of 64-bit xxHash.
-_P1, _P2, _P3, _P4, _P5 = (np.uint64(x) for x in (0x9E3779B185EBCA87, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x85EBCA77C2B2AE63, 0x27D4EB2F165667C5))
-
-
-def _rotate(h: np.ndarray, bits: int) -> np.ndarray:
-    return (h << np.uint64(bits)) | (h >> np.uint64(64 - bits))
-
-
 def _home(keys: np.ndarray, buckets: int) -> np.ndarray:
-    """What Spark's ``pmod(xxhash64(key), buckets)`` gives for longs."""
-    h = (np.uint64(42 + 8) + _P5) ^ (_rotate(keys.astype(np.int64).view(np.uint64) * _P2, 31) * _P1)
-    h = _rotate(h, 27) * _P1 + _P4
-    h ^= h >> np.uint64(33)
-    h *= _P2
-    h ^= h >> np.uint64(29)
-    h *= _P3
-    h ^= h >> np.uint64(32)
-    return h.view(np.int64) % buckets
+    """The home of documents, from their ids; texts and what is found in them both ask here."""
+    return (_scramble(keys.astype(np.int64).view(np.uint64)) >> np.uint64(1)).astype(np.int64) % buckets
 
 
 def _route(hashes: np.ndarray, buckets: int) -> np.ndarray:
@@ -430,11 +415,18 @@ def _cleaned(docs: pa.Table, ranges: pa.Table) -> pa.Table:
     return pa.table([pa.array([r[i] for r in rows], k) for i, k in enumerate(kinds)], names=["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256"])
 
 
-def _squeezed(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    squeeze = zstandard.ZstdCompressor(level=3).compress
-    for batch in batches:
-        texts = [None if t is None else squeeze(t) for t in batch.column(1).to_pylist()]
-        yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.binary())], names=["doc_id", "text"])
+def _squeezed(homes: int):
+    def squeeze(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        pack_, nth = zstandard.ZstdCompressor(level=3).compress, 0
+        for batch in batches:
+            texts = [None if t is None else pack_(t) for t in batch.column(1).to_pylist()]
+            ids = batch.column(0).to_pylist()
+            # rows without an id meet nothing, so any home does: they are dealt in turn
+            dest = _home(np.array([nth + i if k is None else k for i, k in enumerate(ids)], np.int64), homes)
+            nth += len(ids)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(texts, pa.binary()), pa.array(dest, pa.int64())], names=["doc_id", "text", "dest"])
+
+    return squeeze
 
 
 def remove_repeats(docs: DataFrame) -> DataFrame:
@@ -445,7 +437,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     homes = max(LEAST_BUCKETS, -(-total // HOME_BYTES))
     entries = _repeated_anchors(texts.where("doc_id is not null"), buckets, homes)
     # one plan, so that both meetings of the documents read one exchange of the compressed texts
-    homed = texts.mapInArrow(_squeezed, "doc_id long, text binary").select("doc_id", "text", F.pmod(F.xxhash64("doc_id"), F.lit(homes)).alias("dest"))
+    homed = texts.mapInArrow(_squeezed(homes), "doc_id long, text binary, dest long")
     found = homed.groupBy("dest").cogroup(entries.groupBy("dest")).applyInArrow(_stretches(buckets, homes), "dest long, data binary")
     ranges = found.repartition("dest").sortWithinPartitions("dest").mapInArrow(_merge(homes), "dest long, data binary")
     return homed.groupBy("dest").cogroup(ranges.groupBy("dest")).applyInArrow(_cleaned, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
