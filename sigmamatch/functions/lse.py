@@ -22,9 +22,11 @@ def merge(a: tuple[float, float], b: tuple[float, float]) -> tuple[float, float]
 
 
 def merged(df: DataFrame, by: list[str], m: str = "m", s: str = "s", name: str = "log_total") -> DataFrame:
-    """Merge partial pairs by group, in one pass over few rows."""
-    top = df.groupBy(*by).agg(F.max(m).alias("_m"))
-    return df.join(top, by).groupBy(*by).agg((F.max("_m") + F.log(F.sum(F.col(s) * F.exp(F.col(m) - F.col("_m"))))).alias(name))
+    """Merge partial pairs by group in one aggregate; a group has one pair a partition, so its list is short."""
+    pairs = df.groupBy(*by).agg(F.collect_list(F.struct(F.col(m).alias("m"), F.col(s).alias("s"))).alias("_l"))
+    top = pairs.withColumn("_m", F.array_max(F.transform("_l", lambda x: x["m"])))
+    total = F.aggregate("_l", F.lit(0.0), lambda acc, x: acc + x["s"] * F.exp(x["m"] - F.col("_m")))
+    return top.select(*by, (F.col("_m") + F.log(total)).alias(name))
 
 
 def np_pairs(log_density: np.ndarray) -> tuple[np.ndarray, np.ndarray]:

@@ -13,7 +13,7 @@ from pyspark.sql import Window as W
 
 from ..functions import lse
 from ..functions.density import log_match
-from .identify import Queries, matrix, query_batches
+from .identify import Queries, asked, matrix, query_batches
 
 
 def _squared(a: Column, b: Column, w: Column | None = None) -> Column:
@@ -31,7 +31,7 @@ def nn(db: DataFrame, queries: DataFrame, k: int = 1, weights: str | None = None
     generated code instead (no shape).
     """
     if backend == "sql":
-        q = F.broadcast(queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma")))
+        q = asked(queries)
         w = F.transform("q_sigma", lambda s: F.lit(1.0) / (s * s)) if weights == "query" else None
         pairs = db.select("id", "mu").crossJoin(q).select("qid", "id", F.sqrt(_squared(F.col("mu"), F.col("q_mu"), w)).alias("distance"))
     else:
@@ -74,7 +74,7 @@ def z_of(coverage: float) -> float:
 def box_candidates(db: DataFrame, queries: DataFrame, coverage: float = 0.95) -> DataFrame:
     """Pairs whose boxes of the given coverage meet in every feature: (qid, id, mu, sigma, q_mu, q_sigma)."""
     z = z_of(coverage)
-    q = F.broadcast(queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma")))
+    q = asked(queries)
     gap = F.zip_with("mu", "q_mu", lambda a, b: F.abs(a - b))
     reach = F.zip_with("sigma", "q_sigma", lambda a, b: F.lit(z) * (a + b))
     return db.select("id", "mu", "sigma").join(q, F.forall(F.zip_with(gap, reach, lambda g, r: g <= r), lambda ok: ok))

@@ -2,9 +2,15 @@
 
 Queries are few and travel to the data: up to ``QUERY_BATCH`` at a time they go along with the task
 as two matrices, each Arrow batch is scored at once, and a partition returns per query only its best
-rows and a pair (m, s) for its share of the total.  So one scan answers both kinds of query; what is
-exchanged is partitions x queries rows.  ``backend="sql"`` scores in generated code instead, with the
-queries broadcast to a nested loop join.
+rows and a pair (m, s) for its share of the total.  Best rows and pairs are exchanged once by query,
+and windows over that exchange give ranks, totals and probabilities: one scan answers either kind of
+query.  A threshold of t leaves at most 1/t rows a partition and query; below ``LOW`` that is no bound
+worth having, and the partial answers are written to the shared folder and joined with the totals, so
+no task holds all rows of a query.  ``backend="sql"`` scores in generated code instead, with the
+queries (``QUERY_BATCH`` at most at a time) broadcast to a nested loop join.
+
+A null vector, a null feature or vectors of different lengths raise; ``sources.model.checked`` drops
+such rows or sets them apart.
 """
 
 from __future__ import annotations
@@ -20,11 +26,16 @@ from pyspark.sql import Window as W
 
 from ..functions import lse
 from ..functions.density import log_match, np_log_match
+from ..sources.io import kept
 
 #: Queries that are answered in one scan; more are cut into several.
 QUERY_BATCH = 4096
 #: A probability this close to the threshold counts as equal to it.
 TOLERANCE = 1e-12
+#: Thresholds below this may leave very many rows a query.
+LOW = 1e-3
+#: Largest query set that joins broadcast.
+BROADCAST_BYTES = 64 << 20
 
 
 class Queries:
@@ -44,18 +55,35 @@ def query_batches(queries: DataFrame, size: int = QUERY_BATCH) -> list[Queries]:
 
 
 def matrix(column: pa.Array) -> np.ndarray:
-    """A list column of equal lengths as a matrix."""
+    """A list column of equal lengths as a matrix; anything else raises, since values would change rows."""
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
     n = len(column)
-    return np.asarray(column.flatten(), float).reshape(n, -1) if n else np.empty((0, 0))
+    if not n:
+        return np.empty((0, 0))
+    values = column.flatten()
+    if column.null_count or values.null_count:
+        raise ValueError("a vector or a feature is null")
+    lengths = np.diff(np.asarray(column.offsets))
+    if (lengths != lengths[0]).any():
+        raise ValueError(f"vectors of {lengths.min()} to {lengths.max()} features in one table")
+    return np.asarray(values, float).reshape(n, -1)
+
+
+def asked(queries: DataFrame) -> DataFrame:
+    """Queries to be broadcast as (qid, q_mu, q_sigma); more than ``BROADCAST_BYTES`` of them raise."""
+    batches = query_batches(queries, 1 << 62)
+    size = sum(b.mu.nbytes + b.sigma.nbytes for b in batches)
+    if size > BROADCAST_BYTES:
+        raise ValueError(f"queries of {size} bytes can't be broadcast: ask in batches, or use the Arrow backend")
+    return F.broadcast(queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma")))
 
 
 def scores(db: DataFrame, queries: DataFrame, combine: str = "variance", backend: str = "arrow", prior: str | None = None, d: int | None = None) -> DataFrame:
     """(qid, id, log_density) for every pair; with a prior column, plus its logarithm."""
     extra = [prior] if prior else []
     if backend == "sql":
-        q = F.broadcast(queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma")))
+        q = asked(queries)
         ld = log_match(F.col("mu"), F.col("sigma"), F.col("q_mu"), F.col("q_sigma"), combine, d)
         if prior:
             ld = ld + F.log(F.col(prior))
@@ -150,22 +178,41 @@ def _partials(db: DataFrame, queries: DataFrame, combine: str, prior: str | None
     return out if out is not None else db.sparkSession.createDataFrame([], PARTIAL)
 
 
-def _with_probability(rows: DataFrame, totals: DataFrame) -> DataFrame:
+def _probable(parts: DataFrame) -> DataFrame:
+    """The rows of partial answers with p: totals by a window over the exchange that the rows need anyway."""
+    by, counts = W.partitionBy("qid"), F.col("s") > 0
+    largest = parts.withColumn("_m", F.max(F.when(counts, F.col("m"))).over(by))
+    summed = largest.withColumn("_t", F.sum(F.when(counts, F.col("s") * F.exp(F.col("m") - F.col("_m")))).over(by))
+    return summed.where("id is not null").withColumn("p", F.exp(F.col("log_density") - F.col("_m") - F.log("_t"))).drop("_m", "_t", "m", "s")
+
+
+def _with_totals(rows: DataFrame, totals: DataFrame) -> DataFrame:
+    # totals have one row a query, and queries come from a driver's list in batches
     return rows.join(F.broadcast(totals), "qid").withColumn("p", F.exp(F.col("log_density") - F.col("log_total"))).drop("log_total")
 
 
 def mliq_scan(db: DataFrame, queries: DataFrame, k: int = 1, combine: str = "variance", with_probability: bool = False, prior: str | None = None) -> DataFrame:
-    """The k most likely objects of each query; objects tied with the k-th belong to the answer."""
+    """The k most likely objects of each query, in one scan; objects tied with the k-th belong to the answer."""
     parts = _partials(db, queries, combine, prior, k, None)
-    best = parts.where("id is not null").withColumn("rank", F.rank().over(W.partitionBy("qid").orderBy(F.desc("log_density")))).where(F.col("rank") <= k)
-    best = best.select("qid", "id", "log_density", "rank")
-    return _with_probability(best, _totals(parts)) if with_probability else best
+    rows = _probable(parts) if with_probability else parts.where("id is not null").select("qid", "id", "log_density")
+    return rows.withColumn("rank", F.rank().over(W.partitionBy("qid").orderBy(F.desc("log_density")))).where(F.col("rank") <= k)
+
+
+def most_likely(db: DataFrame, queries: DataFrame, combine: str = "variance", d: int | None = None) -> DataFrame:
+    """(qid, id, log_density) of the single most likely object by a grouped aggregate; of tied ones, the least id."""
+    pairs = scores(db, queries, combine, "sql", d=d)
+    best = pairs.groupBy("qid").agg(F.max_by(F.struct("id", "log_density"), F.struct("log_density", -F.col("id"))).alias("b"))
+    return best.select("qid", "b.id", "b.log_density")
 
 
 def tiq_scan(db: DataFrame, queries: DataFrame, threshold: float, combine: str = "variance", prior: str | None = None) -> DataFrame:
     """The objects whose probability is at least the threshold, in one scan."""
     parts = _partials(db, queries, combine, prior, None, threshold)
-    rows = _with_probability(parts.where("id is not null").select("qid", "id", "log_density"), _totals(parts))
+    if threshold < LOW:
+        parts = kept(parts, "partials")
+        rows = _with_totals(parts.where("id is not null").select("qid", "id", "log_density"), _totals(parts))
+    else:
+        rows = _probable(parts)
     return rows.where(F.col("p") >= threshold - TOLERANCE)
 
 
@@ -176,16 +223,22 @@ def _totals(parts: DataFrame) -> DataFrame:
 def posterior(db: DataFrame, queries: DataFrame, combine: str = "variance", prior: str | None = None, candidates: DataFrame | None = None, denominator: str = "candidates", backend: str = "arrow", d: int | None = None) -> DataFrame:
     """P(object | query) for every pair, or for the pairs (qid, id) in ``candidates``.
 
-    With candidates, the denominator runs over them or over the whole database.
+    With candidates, the denominator runs over them or over the whole database.  Totals over the
+    database come from a scan of their own that returns a pair (m, s) a partition and query.
     """
     pairs = scores(db, queries, combine, backend, prior, d)
-    chosen = pairs if candidates is None else pairs.join(candidates.select("qid", "id").distinct(), ["qid", "id"], "left_semi")
-    totals = lse.total(pairs if denominator == "database" or candidates is None else chosen, ["qid"], "log_density")
-    return _with_probability(chosen, totals)
+    if candidates is None or denominator == "database":
+        totals = _totals(_partials(db, queries, combine, prior, 1, None))
+        chosen = pairs if candidates is None else pairs.join(candidates.select("qid", "id").distinct(), ["qid", "id"], "left_semi")
+    else:
+        chosen = kept(pairs.join(candidates.select("qid", "id").distinct(), ["qid", "id"], "left_semi"), "chosen")
+        totals = lse.total(chosen, ["qid"], "log_density")
+    return _with_totals(chosen, totals)
 
 
 def on_subset(db: DataFrame, subset: DataFrame, queries: DataFrame, k: int, combine: str = "variance", scope: str = "filtered") -> DataFrame:
     """Most likely objects among ``subset`` (id); the filter changes the denominator unless scope is database."""
     inside = db.join(subset.select("id").distinct(), "id", "left_semi")
-    best = mliq_scan(inside, queries, k, combine)
-    return _with_probability(best, _totals(_partials(db if scope == "database" else inside, queries, combine, None, 1, None)))
+    if scope != "database":
+        return mliq_scan(inside, queries, k, combine, with_probability=True)
+    return _with_totals(mliq_scan(inside, queries, k, combine), _totals(_partials(db, queries, combine, None, 1, None)))

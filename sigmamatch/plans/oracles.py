@@ -17,12 +17,14 @@ def unit(key: str, dim: str, purpose: str) -> str:
     return f"((('0x' || substr(md5({key}::VARCHAR || '|' || ({dim})::VARCHAR || '|{purpose}'), 1, 8))::BIGINT + 0.5e0) / 4294967296e0)"
 
 
-def normal(key: str, dim: str) -> str:
-    return f"(sqrt(-2e0 * ln({unit(key, dim, 'n1')})) * cos({num(2 * math.pi)} * {unit(key, dim, 'n2')}))"
+def normal(key: str, dim: str, purposes: tuple[str, str] = ("n1", "n2")) -> str:
+    return f"(sqrt(-2e0 * ln({unit(key, dim, purposes[0])})) * cos({num(2 * math.pi)} * {unit(key, dim, purposes[1])}))"
 
 
 def spread(r: Recipe, key: str, dim: str, purpose: str) -> str:
     u = unit(key, dim, purpose)
+    if r.law == "quality":
+        return f"({num(r.a)} * pow({num(r.b / r.a)}, {unit(key, '0', 'quality' if purpose == 'sigma' else 'qquality')}) * (0.5e0 + {u}))"
     if r.law == "log":
         return f"({num(r.a)} * pow({num(r.b / r.a)}, {u}))"
     return f"({num(r.a)} + {num(r.b - r.a)} * {u})"
@@ -31,16 +33,34 @@ def spread(r: Recipe, key: str, dim: str, purpose: str) -> str:
 def database(r: Recipe) -> str:
     """CTE v(id, dim, mu, sigma)."""
     mu = "embedding[t.dim + 1]::DOUBLE" if r.table == "embeddings" else unit(r.key, "t.dim", "mu")
+    if r.around:
+        mu = f"{unit('(o_custkey % 50)', 't.dim', 'c')} + {num(r.around)} * {normal(r.key, 't.dim', ('m1', 'm2'))}"
     return f"""v AS (SELECT {r.key} AS id, t.dim AS dim, {mu} AS mu, {spread(r, r.key, 't.dim', 'sigma')} AS sigma
         FROM {r.table}, range({r.d}) t(dim))"""
 
 
 def workload(r: Recipe, n: int) -> str:
     """CTEs v and q(qid, dim, mu, sigma)."""
+    moved = "sigma" if r.noise == "object" else "sqrt(sigma * sigma + s * s)"
     return f"""{database(r)},
     chosen AS (SELECT {r.key} AS id FROM {r.table} ORDER BY md5({r.key}::VARCHAR || '|pick'), {r.key} LIMIT {n}),
-    q AS (SELECT id AS qid, dim, mu + sigma * {normal('id', 'dim')} AS mu, {spread(r, 'id', 'dim', 'qsigma')} AS sigma
-        FROM v JOIN chosen USING (id))"""
+    q AS (SELECT id AS qid, dim, mu + {moved} * {normal('id', 'dim')} AS mu, s AS sigma
+        FROM (SELECT *, {spread(r, 'id', 'dim', 'qsigma')} AS s FROM v JOIN chosen USING (id)))"""
+
+
+def wide(r: Recipe, term, name: str = "pairs") -> str:
+    """CTE name(qid, id, ld) with one row a pair from the start: the features' terms are spelled out."""
+    row = lambda t, key: f"(SELECT {key}, list(mu ORDER BY dim) AS mu, list(sigma ORDER BY dim) AS sigma FROM {t} GROUP BY 1)"
+    total = " + ".join(term(*[f"{t}.{c}[{i + 1}]" for t in ("q", "v") for c in ("mu", "sigma")]) for i in range(r.d))
+    return f"{name} AS (SELECT q.qid AS qid, v.id AS id, {total} AS ld FROM {row('v', 'id')} v, {row('q', 'qid')} q)"
+
+
+def wide_pairs(r: Recipe, combine: str = "variance", name: str = "pairs") -> str:
+    return wide(r, lambda qm, qs, vm, vs: log_normal(qm, vm, combined(vs, qs, combine)), name)
+
+
+def wide_near(r: Recipe, name: str = "near0") -> str:
+    return wide(r, lambda qm, qs, vm, vs: f"({vm} - {qm}) * ({vm} - {qm})", name)
 
 
 def log_normal(x: str, mu: str, s: str) -> str:
@@ -60,6 +80,14 @@ def total(source: str = "pairs", name: str = "totals") -> str:
     return f"""{name} AS (SELECT qid, m + ln(sum(exp(ld - m))) AS lt FROM (SELECT qid, ld, max(ld) OVER (PARTITION BY qid) AS m FROM {source}) GROUP BY qid, m)"""
 
 
+def best(k: int, source: str = "pairs", name: str = "ranked", by: str = "ld DESC") -> str:
+    """As ``ranked``, but keeps the k best only, so that very many pairs aren't sorted."""
+    high = by.endswith(" DESC")
+    col = by.removesuffix(" DESC")
+    bar = f"SELECT qid, list_{'min' if high else 'max'}({'max' if high else 'min'}({col}, {k})) AS bar FROM {source} GROUP BY 1"
+    return f"{name} AS (SELECT *, rank() OVER (PARTITION BY qid ORDER BY {by}) AS rk FROM {source} JOIN ({bar}) USING (qid) WHERE {col} {'>=' if high else '<='} bar)"
+
+
 def ranked(source: str = "pairs", name: str = "ranked", by: str = "ld DESC") -> str:
     return f"{name} AS (SELECT *, rank() OVER (PARTITION BY qid ORDER BY {by}) AS rk FROM {source})"
 

@@ -16,15 +16,15 @@ from ..operators import baselines, identify, measures, quant, versions
 from ..operators.tree import build, search
 from ..sources import model
 from ..sources.io import kept, load, work_dir
-from ..sources.workload import F1, F1B, F2, F2C, Recipe, picture
+from ..sources.workload import F1, F1B, F1D, F2, F2C, Recipe, picture
 from ..streaming import stream
 from . import oracles as o
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
 ORACLES: dict[str, str] = {}
-#: Queries taken from each data set.
-N1, N2 = 100, 40
+#: Queries taken from the small and from the large data set: the published numbers.
+N1, N2 = 100, 500
 
 
 def named(sql: str | None = None, name: str | None = None):
@@ -104,16 +104,16 @@ def _density(combine: str, backend: str, r: Recipe, n: int, d: int | None) -> Qu
 
 
 for _name, _combine, _backend, _r, _n in (
-    ("match_log_density_variance", "variance", "sql", F1, 20), ("match_log_density_stddev", "stddev", "sql", F1, 20),
-    ("match_log_density_arrow", "variance", "arrow", F1, 20), ("match_log_density_unrolled", "variance", "sql", F2, 5),
+    ("match_log_density_variance", "variance", "sql", F1, N1), ("match_log_density_stddev", "stddev", "sql", F1, N1),
+    ("match_log_density_arrow", "variance", "arrow", F1, N1), ("match_log_density_unrolled", "variance", "sql", F2, N1),
 ):
-    named(f"WITH {o.workload(_r, _n)}, {o.pairs(_combine)} SELECT qid, id, round(ld, 6) AS log_density FROM pairs", _name)(_density(_combine, _backend, _r, _n, _r.d if _r is F2 else None))
+    named(f"WITH {o.workload(_r, _n)}, {o.wide_pairs(_r, _combine) if _r is F2 else o.pairs(_combine)} SELECT qid, id, round(ld, 6) AS log_density FROM pairs", _name)(_density(_combine, _backend, _r, _n, _r.d if _r is F2 else None))
 
 
-@named(f"""WITH {o.workload(F1, 20)} SELECT q.qid AS qid, v.id AS id, round(sum({o.log_normal('q.mu', 'v.mu', 'v.sigma')}), 6) AS log_density
+@named(f"""WITH {o.workload(F1, N1)} SELECT q.qid AS qid, v.id AS id, round(sum({o.log_normal('q.mu', 'v.mu', 'v.sigma')}), 6) AS log_density
     FROM v JOIN q ON v.dim = q.dim GROUP BY 1, 2""")
 def point_density(spark, sf_dir):
-    db, q = both(F1, spark, sf_dir, 20)
+    db, q = both(F1, spark, sf_dir, N1)
     q = F.broadcast(q.select("qid", F.col("mu").alias("x")))
     return db.crossJoin(q).select("qid", "id", F.round(log_density_point(F.col("mu"), F.col("sigma"), F.col("x")), 6).alias("log_density"))
 
@@ -122,23 +122,23 @@ def point_density(spark, sf_dir):
 _P = "round(exp(ld - lt), 6) AS p"
 
 
-@named(f"WITH {o.workload(F1B, 20)}, {o.pairs()}, {o.total()} SELECT qid, id, {_P} FROM pairs JOIN totals USING (qid)")
+@named(f"WITH {o.workload(F1B, N1)}, {o.pairs()}, {o.total()} SELECT qid, id, {_P} FROM pairs JOIN totals USING (qid)")
 def posterior_all(spark, sf_dir):
-    db, q = both(F1B, spark, sf_dir, 20)
+    db, q = both(F1B, spark, sf_dir, N1)
     return identify.posterior(db, q).select("qid", "id", r6("p"))
 
 
-@named(f"""WITH {o.workload(F1B, 20)}, {o.pairs(name='plain')}, pairs AS (SELECT qid, id, ld + ln(1e0 + id % 5) AS ld FROM plain), {o.total()}
+@named(f"""WITH {o.workload(F1B, N1)}, {o.pairs(name='plain')}, pairs AS (SELECT qid, id, ld + ln(1e0 + id % 5) AS ld FROM plain), {o.total()}
     SELECT qid, id, {_P} FROM pairs JOIN totals USING (qid)""")
 def posterior_prior(spark, sf_dir):
-    db, q = both(F1B, spark, sf_dir, 20)
+    db, q = both(F1B, spark, sf_dir, N1)
     return identify.posterior(db.withColumn("prior", F.lit(1.0) + F.col("id") % 5), q, prior="prior").select("qid", "id", r6("p"))
 
 
-@named(f"""WITH {o.workload(F1B, 20)}, {o.pairs(name='whole')}, pairs AS (SELECT * FROM whole WHERE id % 3 = 0), {o.total()}, {o.total('whole', 'all_totals')}
+@named(f"""WITH {o.workload(F1B, N1)}, {o.pairs(name='whole')}, pairs AS (SELECT * FROM whole WHERE id % 3 = 0), {o.total()}, {o.total('whole', 'all_totals')}
     SELECT qid, id, round(exp(ld - t.lt), 6) AS p, round(exp(ld - a.lt), 6) AS p_database FROM pairs JOIN totals t USING (qid) JOIN all_totals a USING (qid)""")
 def posterior_subset(spark, sf_dir):
-    db, q = both(F1B, spark, sf_dir, 20)
+    db, q = both(F1B, spark, sf_dir, N1)
     chosen = db.where("id % 3 = 0").select("id").crossJoin(F.broadcast(q.select("qid")))
     inside = identify.posterior(db, q, candidates=chosen).select("qid", "id", r6("p"))
     whole = identify.posterior(db, q, candidates=chosen, denominator="database").select("qid", "id", F.round("p", 6).alias("p_database"))
@@ -147,7 +147,8 @@ def posterior_subset(spark, sf_dir):
 
 # -- most likely, above a threshold ---------------------------------------------------------------
 def _top(r: Recipe, n: int, k: int, combine: str = "variance") -> str:
-    return f"WITH {o.workload(r, n)}, {o.pairs(combine)}, {o.ranked()} SELECT qid, id, round(ld, 6) AS log_density, rk AS rank FROM ranked WHERE rk <= {k}"
+    pairs = o.pairs(combine) if r.table == "embeddings" else o.wide_pairs(r, combine)
+    return f"WITH {o.workload(r, n)}, {pairs}, {o.best(k)} SELECT qid, id, round(ld, 6) AS log_density, rk AS rank FROM ranked WHERE rk <= {k}"
 
 
 def _answers(df: DataFrame) -> DataFrame:
@@ -172,19 +173,20 @@ def mliq_10_prob(spark, sf_dir):
     return identify.mliq_scan(db, q, 10, with_probability=True).select("qid", "id", F.col("rank").cast("long").alias("rank"), r6("p"))
 
 
-_TWICE = o.workload(F1, 20).replace("v AS (", "v0 AS (", 1).replace("FROM v JOIN chosen", "FROM v0 JOIN chosen") + ", v AS (SELECT * FROM v0 UNION ALL SELECT id + 1000000, dim, mu, sigma FROM v0)"
+_TWICE = o.workload(F1, N1).replace("v AS (", "v0 AS (", 1).replace("FROM v JOIN chosen", "FROM v0 JOIN chosen") + ", v AS (SELECT * FROM v0 UNION ALL SELECT id + 1000000, dim, mu, sigma FROM v0)"
 
 
 # sums in SQL may differ in the last digit from row to row, so ties are told at nine digits
 @named(f"WITH {_TWICE}, {o.pairs()}, {o.ranked(by='round(ld, 9) DESC')} SELECT qid, id, round(ld, 6) AS log_density, rk AS rank FROM ranked WHERE rk <= 3")
 def mliq_ties(spark, sf_dir):
-    db, q = both(F1, spark, sf_dir, 20)
+    db, q = both(F1, spark, sf_dir, N1)
     twice = db.select(F.explode(F.array(F.col("id"), F.col("id") + 1_000_000)).alias("id"), "mu", "sigma")
     return _answers(identify.mliq_scan(twice, q, 3))
 
 
 def _above(r: Recipe, n: int, t: float) -> str:
-    return f"WITH {o.workload(r, n)}, {o.pairs()}, {o.total()} SELECT qid, id, {_P} FROM pairs JOIN totals USING (qid) WHERE exp(ld - lt) >= {o.num(t)}"
+    pairs = o.pairs() if r.table == "embeddings" else o.wide_pairs(r)
+    return f"WITH {o.workload(r, n)}, {pairs}, {o.total()} SELECT qid, id, {_P} FROM pairs JOIN totals USING (qid) WHERE exp(ld - lt) >= {o.num(t)}"
 
 
 def _tiq(r: Recipe, n: int, t: float) -> Query:
@@ -195,14 +197,14 @@ def _tiq(r: Recipe, n: int, t: float) -> Query:
     return run
 
 
-for _name, _r, _n, _t in (("tiq_010", F1B, N1, 0.1), ("tiq_020", F1B, N1, 0.2), ("tiq_080", F1B, N1, 0.8), ("tiq_zero", F1B, 5, 0.0), ("tiq_020_large", F2, N2, 0.2)):
+for _name, _r, _n, _t in (("tiq_010", F1B, N1, 0.1), ("tiq_020", F1B, N1, 0.2), ("tiq_080", F1B, N1, 0.8), ("tiq_zero", F1B, N1, 0.0), ("tiq_020_large", F2, N2, 0.2)):
     named(_above(_r, _n, _t), _name)(_tiq(_r, _n, _t))
 
 
-@named(f"""WITH {o.workload(F1, 20).replace('q AS (', 'q0 AS (', 1)}, q AS (SELECT qid, dim, mu, 0e0 AS sigma FROM q0), {o.pairs()}, {o.ranked()}
+@named(f"""WITH {o.workload(F1, N1).replace('q AS (', 'q0 AS (', 1)}, q AS (SELECT qid, dim, mu, 0e0 AS sigma FROM q0), {o.pairs()}, {o.ranked()}
     SELECT qid, id, round(ld, 6) AS log_density, rk AS rank FROM ranked WHERE rk <= 3""")
 def exact_query_sigma0(spark, sf_dir):
-    db, q = both(F1, spark, sf_dir, 20)
+    db, q = both(F1, spark, sf_dir, N1)
     return _answers(identify.mliq_scan(db, q.withColumn("sigma", F.transform("sigma", lambda s: F.lit(0.0))), 3))
 
 
@@ -214,7 +216,7 @@ def _fixed_boxes(spark, sf_dir) -> DataFrame:
 
 def _bound(kind: str, corners: int = 4) -> Query:
     def run(spark, sf_dir):
-        q = F1.queries(spark, sf_dir, 20)
+        q = F1.queries(spark, sf_dir, N1)
         q = model.to_long(q.withColumnRenamed("qid", "id")).select(F.col("id").alias("qid"), "dim", F.col("mu").alias("x"), F.col("sigma").alias("qs"))
         rows = _fixed_boxes(spark, sf_dir).join(F.broadcast(q), "dim")
         box = F.col("ml"), F.col("mh"), bounds.widened(F.col("sl"), F.col("qs")), bounds.widened(F.col("sh"), F.col("qs"))
@@ -225,10 +227,10 @@ def _bound(kind: str, corners: int = 4) -> Query:
 
 
 for _name, _kind, _corners in (("hull_by_page", "hull", 4), ("floor_by_page", "floor", 4), ("floor_two_corner", "floor", 2)):
-    named(f"WITH {o.workload(F1, 20)}, {o.BOXES}, {o.bound(_kind, _corners)} SELECT qid, page, round(bound, 6) AS bound FROM b", _name)(_bound(_kind, _corners))
+    named(f"WITH {o.workload(F1, N1)}, {o.BOXES}, {o.bound(_kind, _corners)} SELECT qid, page, round(bound, 6) AS bound FROM b", _name)(_bound(_kind, _corners))
 
 
-@named(f"""WITH {o.workload(F1, 20)}, {o.BOXES}, {o.bound('hull').replace('b AS (', 'h AS (', 1)}, {o.bound('floor').replace('b AS (', 'f AS (', 1)},
+@named(f"""WITH {o.workload(F1, N1)}, {o.BOXES}, {o.bound('hull').replace('b AS (', 'h AS (', 1)}, {o.bound('floor').replace('b AS (', 'f AS (', 1)},
     n AS (SELECT id % 16 AS page, count(DISTINCT id) AS n FROM v GROUP BY 1)
     SELECT qid, page, round(ln(n) + f.bound, 6) AS low, round(ln(n) + h.bound, 6) AS high FROM h JOIN f USING (qid, page) JOIN n USING (page)""")
 def sum_bounds_by_page(spark, sf_dir):
@@ -320,35 +322,37 @@ def box_filter_quality(spark, sf_dir):
 
 
 # -- quality --------------------------------------------------------------------------------------
-def _quality_sql(r: Recipe) -> str:
-    near = f"near0 AS (SELECT q.qid AS qid, v.id AS id, sum({_EUCLID}) AS ld FROM v JOIN q ON v.dim = q.dim GROUP BY 1, 2)"
-    rows = ", ".join(f"({m})" for m in (1, 3, 9))
-    return f"""WITH {o.workload(r, N2)}, {o.pairs()}, {near}, {o.ranked()}, {o.ranked('near0', 'rn', 'ld')},
+#: Answers so many times as large as the single one that is sought.
+MULTIPLES = range(1, 10)
+
+
+def _quality_sql(r: Recipe, n: int) -> str:
+    return f"""WITH {o.workload(r, n)}, {o.wide_pairs(r)}, {o.wide_near(r)}, {o.best(9)}, {o.best(9, 'near0', 'rn', 'ld')},
     a AS (SELECT 'mliq' AS method, qid, id, rk FROM ranked UNION ALL SELECT 'nn', qid, id, rk FROM rn)
     SELECT method, k::BIGINT AS k, count(*) AS retrieved, sum((id = qid)::INT)::BIGINT AS hits,
     round(sum((id = qid)::INT)::DOUBLE / (SELECT count(DISTINCT qid) FROM q), 6) AS recall, round(sum((id = qid)::INT)::DOUBLE / count(*), 6) AS precision
-    FROM a JOIN (VALUES {rows}) t(k) ON rk <= k GROUP BY 1, 2"""
+    FROM a JOIN (VALUES {', '.join(f'({m})' for m in MULTIPLES)}) t(k) ON rk <= k GROUP BY 1, 2"""
 
 
-def _quality(r: Recipe) -> Query:
-    """Precision and recall of most likely objects and of nearest means, for answers 1, 3 and 9 times as large."""
+def _quality(r: Recipe, n: int) -> Query:
+    """Precision and recall of most likely objects and of nearest means, for answers 1 to 9 times as large."""
 
     def run(spark, sf_dir):
-        db, q = both(r, spark, sf_dir, N2)
-        truth, out = q.select("qid", "truth_id"), None
-        found = {"mliq": kept(identify.mliq_scan(db, q, 9).select("qid", "id", "rank")), "nn": kept(baselines.nn(db, q, 9).select("qid", "id", "rank"))}
-        for method, rows in found.items():
-            for k in (1, 3, 9):
-                one = measures.precision_recall(rows.where(F.col("rank") <= k), truth)
-                one = one.select(F.lit(method).alias("method"), F.lit(k).cast("long").alias("k"), "retrieved", F.col("hits").cast("long").alias("hits"), r6("recall"), r6("precision"))
-                out = one if out is None else out.unionByName(one)
-        return out
+        db, q = both(r, spark, sf_dir, n)
+        mark = lambda rows, method: rows.select(F.lit(method).alias("method"), "qid", "id", "rank")
+        found = mark(identify.mliq_scan(db, q, 9), "mliq").unionByName(mark(baselines.nn(db, q, 9), "nn"))
+        # one pass over the answers for all multiples
+        each = found.select("*", F.explode(F.sequence(F.col("rank"), F.lit(9))).alias("k"))
+        rows = each.groupBy("method", "k").agg(F.count("*").alias("retrieved"), F.sum((F.col("id") == F.col("qid")).cast("long")).alias("hits"))
+        asked = float(q.count())
+        return rows.select("method", F.col("k").cast("long").alias("k"), "retrieved", "hits", F.round(F.col("hits") / asked, 6).alias("recall"), F.round(F.col("hits") / F.col("retrieved"), 6).alias("precision"))
 
     return run
 
 
-named(_quality_sql(F1), "precision_recall_mliq_vs_nn")(_quality(F1))
-named(_quality_sql(F2), "precision_recall_large")(_quality(F2))
+named(_quality_sql(F1, N1), "precision_recall_mliq_vs_nn")(_quality(F1, N1))
+named(_quality_sql(F2, N2), "precision_recall_large")(_quality(F2, N2))
+named(_quality_sql(F2C, N2), "precision_recall_clustered")(_quality(F2C, N2))
 
 
 # -- the tree: its answers must be the scan's -----------------------------------------------------
@@ -465,7 +469,7 @@ def pfv_interval_join(spark, sf_dir):
 
 
 # -- joins after identification -----------------------------------------------------------------------
-_WHO = f"WITH {o.workload(F2, N2)}, {o.pairs()}, {o.ranked()}, best AS (SELECT qid, id FROM ranked WHERE rk <= 3)"
+_WHO = f"WITH {o.workload(F2, N2)}, {o.wide_pairs(F2)}, {o.best(3)}, best AS (SELECT qid, id FROM ranked WHERE rk <= 3)"
 _NATIONS = "best JOIN orders ON o_orderkey = id JOIN customer ON c_custkey = o_custkey JOIN nation ON n_nationkey = c_nationkey JOIN region ON r_regionkey = n_regionkey"
 
 
@@ -497,10 +501,10 @@ def fig1_example(spark, sf_dir):
     return p.join(baselines.nn(db, q, 3).select("id", r6("distance")), "id")
 
 
-@named(f"""WITH {o.workload(F1, 20)}, {o.pairs(name='whole')}, pairs AS (SELECT w.* FROM whole w JOIN embeddings e ON e.vec_id = w.id WHERE e.label = 3), {o.total()}, {o.ranked()}
+@named(f"""WITH {o.workload(F1, N1)}, {o.pairs(name='whole')}, pairs AS (SELECT w.* FROM whole w JOIN embeddings e ON e.vec_id = w.id WHERE e.label = 3), {o.total()}, {o.ranked()}
     SELECT qid, id, rk AS rank, {_P} FROM ranked JOIN totals USING (qid) WHERE rk <= 3""")
 def identify_filtered_scope(spark, sf_dir):
-    db, q = both(F1, spark, sf_dir, 20)
+    db, q = both(F1, spark, sf_dir, N1)
     chosen = load(spark, sf_dir, "embeddings").where("label = 3").select(F.col("vec_id").alias("id"))
     return identify.on_subset(db, chosen, q, 3).select("qid", "id", F.col("rank").cast("long").alias("rank"), r6("p"))
 
@@ -524,7 +528,7 @@ def tree_page_accesses(spark, sf_dir):
 @named()
 def split_rule_ablation(spark, sf_dir):
     """Pages read per query by split rule, trees over all rows of the clustered data."""
-    db, q = kept(F2C.pfv(spark, sf_dir)), kept(F2C.queries(spark, sf_dir, 10))
+    db, q = kept(F2C.pfv(spark, sf_dir)), kept(F2C.queries(spark, sf_dir, N2))
     asked, rows = q.count(), []
     for rule in ("access_cost", "thumb", "mu_only", "sigma_only", "widest", "random"):
         tree = build.build(db, 16, rule)

@@ -31,12 +31,14 @@ def write_pfv(df: DataFrame, path: str, fmt: str = "parquet", mode: str = "error
 
 
 def work_dir(spark: SparkSession) -> str:
-    """The shared folder of the session (``spark.checkpoint.dir``), or one of its own where none is set."""
+    """The shared folder of the session (``spark.checkpoint.dir``); a local session without one gets its own."""
     sc = spark.sparkContext
     path = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
     if path:
         return path.rstrip("/")
     if not sc._jsc.sc().getCheckpointDir().isDefined():
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
         sc.setCheckpointDir(tempfile.mkdtemp(prefix="sigmamatch-"))
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 

@@ -42,9 +42,14 @@ class Recipe:
     d: int
     a: float
     b: float
-    law: str = "log"  # of the spreads: log or linear
+    law: str = "log"  # of the spreads: log, linear, or quality (one log-uniform factor an object)
+    noise: str = "object"  # of a query's means: the object's own spread, or model: both spreads together
+    around: float = 0.0  # spread of the means around 50 centres; 0: the table's own values, or uniform ones
 
     def spread(self, key: Column, dim: Column, purpose: str) -> Column:
+        if self.law == "quality":
+            quality = log_uniform(key, F.lit(0), "quality" if purpose == "sigma" else "qquality", self.a, self.b)
+            return quality * (F.lit(0.5) + unit(key, dim, purpose))
         if self.law == "log":
             return log_uniform(key, dim, purpose, self.a, self.b)
         return F.lit(self.a) + F.lit(self.b - self.a) * unit(key, dim, purpose)
@@ -53,42 +58,41 @@ class Recipe:
         key = F.col(self.key)
         if self.table == "embeddings":
             return F.get(F.col("embedding"), dim).cast("double")
-        if self.name == "F2c":
+        if self.around:
             centre = unit((F.col("o_custkey") % 50), dim, "c")
             # other numbers than the queries' noise, which would else point the same way
-            return centre + F.lit(0.02) * normal(key, dim, ("m1", "m2"))
+            return centre + F.lit(self.around) * normal(key, dim, ("m1", "m2"))
         return unit(key, dim, "mu")
 
     def pfv(self, spark: SparkSession, sf_dir: str) -> DataFrame:
         key = F.col(self.key)
-        if self.name == "F2c":
-            quality = log_uniform(key, F.lit(0), "quality", 0.005, 0.2)
-            sigma = F.transform(dims(self.d), lambda i: quality * (F.lit(0.5) + unit(key, i, "sigma")))
-        else:
-            sigma = F.transform(dims(self.d), lambda i: self.spread(key, i, "sigma"))
+        sigma = F.transform(dims(self.d), lambda i: self.spread(key, i, "sigma"))
         table = load(spark, sf_dir, self.table)
         return table.select(key.cast("long").alias("id"), F.transform(dims(self.d), self.mean).alias("mu"), sigma.alias("sigma"))
 
     def queries(self, spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
-        """n objects measured once more: means drawn from the object's own law, fresh spreads."""
+        """n objects measured once more, with fresh spreads.
+
+        noise="object" moves the means by the object's own spread; "model" by both spreads together,
+        which is how two measurements of one true value differ under the model.
+        """
         db = self.pfv(spark, sf_dir)
         order = F.md5(F.concat(F.col("id").cast("string"), F.lit("|pick")))
         chosen = db.orderBy(order, "id").limit(n)
         key = F.col("id")
-        mu = F.transform(dims(self.d), lambda i: F.get(F.col("mu"), i) + F.get(F.col("sigma"), i) * normal(key, i))
-        if self.name == "F2c":
-            quality = log_uniform(key, F.lit(0), "qquality", 0.005, 0.2)
-            sigma = F.transform(dims(self.d), lambda i: quality * (F.lit(0.5) + unit(key, i, "qsigma")))
-        else:
-            sigma = F.transform(dims(self.d), lambda i: self.spread(key, i, "qsigma"))
-        return chosen.select(F.col("id").alias("qid"), mu.alias("mu"), sigma.alias("sigma"), F.col("id").alias("truth_id"))
+        fresh = lambda i: self.spread(key, i, "qsigma")
+        own = lambda i: F.get(F.col("sigma"), i)
+        moved = own if self.noise == "object" else lambda i: F.sqrt(own(i) * own(i) + fresh(i) * fresh(i))
+        mu = F.transform(dims(self.d), lambda i: F.get(F.col("mu"), i) + moved(i) * normal(key, i))
+        return chosen.select(F.col("id").alias("qid"), mu.alias("mu"), F.transform(dims(self.d), fresh).alias("sigma"), F.col("id").alias("truth_id"))
 
 
 F1 = Recipe("F1", "embeddings", "vec_id", 27, 0.005, 0.7)
 F1B = Recipe("F1b", "embeddings", "vec_id", 27, 0.01, 0.4, "linear")
 F2 = Recipe("F2", "orders", "o_orderkey", 10, 0.002, 0.6)
-F2C = Recipe("F2c", "orders", "o_orderkey", 10, 0.005, 0.2)
-RECIPES = {r.name: r for r in (F1, F1B, F2, F2C)}
+F1D = Recipe("F1d", "embeddings", "vec_id", 64, 0.005, 0.7)
+F2C = Recipe("F2c", "orders", "o_orderkey", 10, 0.002, 0.05, "quality", "model", 0.05)
+RECIPES = {r.name: r for r in (F1, F1B, F1D, F2, F2C)}
 
 # A hand-made picture of one query and three objects.
 PICTURE_QUERY = (0, [0.0, 0.0], [0.2, 1.5])
