@@ -80,6 +80,26 @@ def box_candidates(db: DataFrame, queries: DataFrame, coverage: float = 0.95) ->
     return db.select("id", "mu", "sigma").join(q, F.forall(F.zip_with(gap, reach, lambda g, r: g <= r), lambda ok: ok))
 
 
+def box_join(db: DataFrame, queries: DataFrame, coverage: float = 0.95, cell: float | None = None) -> DataFrame:
+    """The pairs of ``box_candidates`` by an equi-join on buckets of the first feature, for query sets beyond a broadcast.
+
+    Both sides' intervals on the first feature are spelled out in cells; a pair is compared in the first
+    cell that both have.  ``cell`` defaults to the mean width of the objects' intervals.
+    """
+    z = z_of(coverage)
+    first = lambda c, sign: F.get(f"{c}mu", F.lit(0)) + sign * z * F.get(f"{c}sigma", F.lit(0))
+    if cell is None:
+        cell = db.agg(F.avg(2 * z * F.get("sigma", F.lit(0)))).first()[0] or 1.0
+    at = lambda c, sign: F.floor(first(c, sign) / cell)
+    objects = db.select("id", "mu", "sigma", at("", -1).alias("_from"), F.explode(F.sequence(at("", -1), at("", 1))).alias("_cell"))
+    asked_ = queries.select("qid", F.col("mu").alias("q_mu"), F.col("sigma").alias("q_sigma"))
+    asked_ = asked_.select("*", at("q_", -1).alias("_q_from"), F.explode(F.sequence(at("q_", -1), at("q_", 1))).alias("_cell"))
+    gap = F.zip_with("mu", "q_mu", lambda a, b: F.abs(a - b))
+    reach = F.zip_with("sigma", "q_sigma", lambda a, b: F.lit(z) * (a + b))
+    pairs = objects.join(asked_, "_cell").where(F.col("_cell") == F.greatest("_from", "_q_from"))
+    return pairs.where(F.forall(F.zip_with(gap, reach, lambda g, r: g <= r), lambda ok: ok)).select("qid", "id", "mu", "sigma", "q_mu", "q_sigma")
+
+
 def box(db: DataFrame, queries: DataFrame, coverage: float = 0.95, kind: str = "mliq", k: int = 1, threshold: float = 0.2, combine: str = "variance", denominator: str = "candidates", d: int | None = None) -> DataFrame:
     """Box filter, then exact refinement of the candidates; true answers outside their box are lost."""
     found = box_candidates(db, queries, coverage)
@@ -96,38 +116,6 @@ def box(db: DataFrame, queries: DataFrame, coverage: float = 0.95, kind: str = "
     return pairs.join(F.broadcast(totals), "qid").withColumn("p", F.exp(F.col("log_density") - F.col("log_total"))).drop("log_total").where(F.col("p") >= threshold)
 
 
-def box_tree_reads(db: DataFrame, queries: DataFrame, coverage: float = 0.95, leaf: int = 32) -> DataFrame:
-    """Pages a hierarchy of boxes would read: (qid, leaf_read, inner_read, rows_read).
-
-    The objects' boxes are packed by halving the widest side; a query reads every page whose
-    rectangle meets its own.
-    """
-    z = z_of(coverage)
-    rows = db.select("id", "mu", "sigma").toPandas()
-    mu, sigma = np.array(rows["mu"].tolist(), float), np.array(rows["sigma"].tolist(), float)
-    lo, hi = mu - z * sigma, mu + z * sigma
-    pages: list[tuple[np.ndarray, np.ndarray, int, int]] = []  # lo, hi, rows, level
-
-    def pack(index: np.ndarray) -> None:
-        pages.append((lo[index].min(0), hi[index].max(0), len(index), int(len(index) > 2 * leaf)))
-        if len(index) > 2 * leaf:
-            axis = int(np.argmax(hi[index].max(0) - lo[index].min(0)))
-            order = index[np.argsort(mu[index, axis], kind="stable")]
-            pack(order[: len(order) // 2])
-            pack(order[len(order) // 2 :])
-
-    if len(mu):
-        pack(np.arange(len(mu)))
-    plo, phi = np.array([p[0] for p in pages]), np.array([p[1] for p in pages])
-    n, inner = np.array([p[2] for p in pages]), np.array([p[3] for p in pages], bool)
-    out = []
-    for batch in query_batches(queries):
-        for qid, m, s in zip(batch.ids, batch.mu, batch.sigma, strict=True):
-            hit = ((plo <= m + z * s) & (phi >= m - z * s)).all(1)
-            out.append((qid, int((hit & ~inner).sum()), int((hit & inner).sum()), int(n[hit & ~inner].sum())))
-    return db.sparkSession.createDataFrame(out, "qid long, leaf_read long, inner_read long, rows_read long")
-
-
 def dismissed(found: DataFrame, queries: DataFrame) -> DataFrame:
     """Queries whose true object the filter lost: (qid, truth_id)."""
     return queries.select("qid", F.col("truth_id")).join(found.select("qid", F.col("id").alias("truth_id")), ["qid", "truth_id"], "left_anti")

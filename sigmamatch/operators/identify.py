@@ -205,6 +205,16 @@ def most_likely(db: DataFrame, queries: DataFrame, combine: str = "variance", d:
     return best.select("qid", "b.id", "b.log_density")
 
 
+def mliq_lateral(db: DataFrame, queries: DataFrame, k: int = 1, combine: str = "variance") -> DataFrame:
+    """``mliq_scan`` as a lateral join: each query is joined with the ranked objects of its own subquery."""
+    pairs = scores(db, queries, combine, "sql").select(F.col("qid").alias("_q"), "id", "log_density")
+    # a name and an expression of its own: the subquery holds the queries too
+    q = queries.select((F.col("qid") + F.lit(0)).alias("_asked"))
+    ranked = pairs.withColumn("rank", F.rank().over(W.partitionBy("_q").orderBy(F.desc("log_density")))).where(F.col("rank") <= k)
+    own = ranked.where(F.col("_q") == F.col("_asked").outer()).select("id", "log_density", "rank")
+    return q.lateralJoin(own).select(F.col("_asked").alias("qid"), "id", "log_density", "rank")
+
+
 def tiq_scan(db: DataFrame, queries: DataFrame, threshold: float, combine: str = "variance", prior: str | None = None) -> DataFrame:
     """The objects whose probability is at least the threshold, in one scan."""
     parts = _partials(db, queries, combine, prior, None, threshold)

@@ -33,6 +33,7 @@ class Tree:
     pages: DataFrame
     capacity: int
     size: int
+    leaves: int = 1 << 62
 
     @property
     def leaf_pages(self) -> DataFrame:
@@ -40,7 +41,7 @@ class Tree:
 
 
 def first_splits(sample: pd.DataFrame, groups: int, rule: str) -> list[tuple]:
-    """A binary tree as a list: (axis, value, left, right) or (group,)."""
+    """A binary tree as a list: (axis, value, id, left, right) or (group,); equal values are told apart by id."""
     mu, sigma, ids = np.array(sample["mu"].tolist(), float), np.array(sample["sigma"].tolist(), float), sample["id"].to_numpy()
     out: list[tuple] = []
     number = iter(range(groups))
@@ -54,7 +55,8 @@ def first_splits(sample: pd.DataFrame, groups: int, rule: str) -> list[tuple]:
         axis = best(mu[index], sigma[index], ids[index], rule)
         values = mu[index, axis] if axis < mu.shape[1] else sigma[index, axis - mu.shape[1]]
         lo, hi = halves(values, ids[index])
-        out[at] = (axis, float(values[hi].min()), part(index[lo], parts // 2), part(index[hi], parts - parts // 2))
+        first = hi[0]  # halves come in the order of (value, id)
+        out[at] = (axis, float(values[first]), int(ids[index][first]), part(index[lo], parts // 2), part(index[hi], parts - parts // 2))
         return at
 
     part(np.arange(len(ids)), groups)
@@ -64,15 +66,18 @@ def first_splits(sample: pd.DataFrame, groups: int, rule: str) -> list[tuple]:
 def _route(splits: list[tuple]):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            both = np.hstack([matrix(batch.column(1)), matrix(batch.column(2))])
+            if not batch.num_rows:
+                continue
+            both, ids = np.hstack([matrix(batch.column(1)), matrix(batch.column(2))]), np.asarray(batch.column(0), np.int64)
             group, todo = np.zeros(len(both), np.int32), [(0, np.arange(len(both)))]
             while todo:
                 at, index = todo.pop()
                 if len(splits[at]) == 1:
                     group[index] = splits[at][0]
                 else:
-                    axis, value, left, right = splits[at]
-                    low = both[index, axis] < value
+                    axis, value, name, left, right = splits[at]
+                    own = both[index, axis]
+                    low = (own < value) | ((own == value) & (ids[index] < name))
                     todo += [(left, index[low]), (right, index[~low])]
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(group)], names=["id", "mu", "sigma", "page_group"])
 
@@ -131,18 +136,19 @@ def build(db: DataFrame, capacity: int = 32, rule: str = "access_cost", group_ro
     rows = kept(routed.groupBy("page_group").applyInPandas(_leaf_rows(capacity, rule), LEAF), "tree", "kind")
     members = rows.where("kind = 0").select("page_id", "page_group", "id", "mu", "sigma")
     leaf = rows.where("kind = 1").select("page_id", F.lit(0).alias("level"), "n", "mu_lo", "mu_hi", "sg_lo", "sg_hi")
-    return Tree(members, _with_levels(leaf, capacity), capacity, n)
+    pages, leaves_ = _with_levels(leaf, capacity)
+    return Tree(members, pages, capacity, n, leaves_)
 
 
-def _with_levels(leaf: DataFrame, capacity: int) -> DataFrame:
+def _with_levels(leaf: DataFrame, capacity: int) -> tuple[DataFrame, int]:
     """Boxes of all levels.  Inner levels are made on the driver: there is one page for ``capacity`` objects or more."""
     spark, pdf = leaf.sparkSession, leaf.toPandas()
     if not len(pdf):
-        return spark.createDataFrame([], PAGES)
+        return spark.createDataFrame([], PAGES), 0
     full = pack_levels(pdf, capacity)
     cols = ["page_id", "level", "parent", "n", "mu_lo", "mu_hi", "sg_lo", "sg_hi"]
     rows = [(int(r[0]), int(r[1]), int(r[2]), int(r[3]), *[[float(v) for v in x] for x in r[4:]]) for r in full[cols].itertuples(index=False)]
-    return spark.createDataFrame(rows, PAGES)
+    return spark.createDataFrame(rows, PAGES), len(pdf)
 
 
 def save(tree: Tree, path: str) -> None:
@@ -155,7 +161,8 @@ def save(tree: Tree, path: str) -> None:
 def load(spark, path: str) -> Tree:
     meta = spark.read.json(f"{path}/meta").first()
     members = spark.read.parquet(f"{path}/members").select("page_id", "page_group", "id", "mu", "sigma")
-    return Tree(members, spark.read.parquet(f"{path}/pages"), int(meta["capacity"]), int(meta["size"]))
+    pages = spark.read.parquet(f"{path}/pages")
+    return Tree(members, pages, int(meta["capacity"]), int(meta["size"]), pages.where("level = 0").count())
 
 
 def boxes(members: DataFrame, d: int) -> DataFrame:
@@ -231,4 +238,5 @@ def insert(tree: Tree, rows: DataFrame, rule: str = "access_cost", enlargement:
     made = kept(both.groupBy("page_group").applyInPandas(resplit, LEAF), "tree", "kind")
     members = made.where("kind = 0").select("page_id", "page_group", "id", "mu", "sigma")
     pages = made.where("kind = 1").select("page_id", F.lit(0).alias("level"), "n", "mu_lo", "mu_hi", "sg_lo", "sg_hi")
-    return Tree(members, _with_levels(pages, capacity), capacity, members.count())
+    full, leaves_ = _with_levels(pages, capacity)
+    return Tree(members, full, capacity, members.count(), leaves_)

@@ -16,6 +16,7 @@ import math
 from collections.abc import Iterator
 
 import numpy as np
+import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -23,7 +24,7 @@ from pyspark.sql import functions as F
 from ...functions.bounds import np_bounds
 from ...functions.density import np_log_match
 from ..identify import Queries, matrix, mliq_scan, query_batches, tiq_scan
-from .build import Tree
+from .build import PAGE_BITS, Tree
 
 PAIR_LIMIT = 20_000_000
 #: With more than this share of the rows still to read, a scan is cheaper.
@@ -65,6 +66,17 @@ def _lse(x: np.ndarray, axis: int = -1) -> np.ndarray:
         return safe + np.log(np.exp(x - safe[..., None]).sum(axis))
 
 
+def only_pages(tree: Tree, wanted: np.ndarray) -> DataFrame:
+    """The members of the pages named; a short list prunes files and row groups, a long one goes as a table."""
+    if len(wanted) >= tree.leaves:
+        return tree.members
+    chosen = tree.members.where(F.col("page_group").isin(np.unique(wanted >> PAGE_BITS).tolist()))
+    if len(wanted) <= 1_000:
+        return chosen.where(F.col("page_id").isin(wanted.tolist()))
+    ids = tree.members.sparkSession.createDataFrame(pd.DataFrame({"page_id": wanted.astype(np.int64)}))
+    return chosen.join(F.broadcast(ids), "page_id", "left_semi")  # 8 bytes a page, of the pages that the driver holds anyway
+
+
 def _read(tree: Tree, pages: Pages, q: Queries, take: np.ndarray, combine: str, least: np.ndarray, log_share: float | None) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Score the members of the chosen pages: candidates (query number, id, density) and sums (m, s)."""
     rows, cols = np.nonzero(take)
@@ -97,15 +109,7 @@ def _read(tree: Tree, pages: Pages, q: Queries, take: np.ndarray, combine: str,
         cs = np.concatenate([np.zeros(len(cq) - len(seen)), s[seen]])
         yield pa.RecordBatch.from_arrays([pa.array(cq), pa.array(ci), pa.array(cd), pa.array(cs)], names=["q", "id", "ld", "s"])
 
-    groups = np.unique(wanted >> 24).tolist()
-    chosen = tree.members.where(F.col("page_group").isin(groups))
-    # the page list prunes files and row groups; above 10,000 pages it goes as a broadcast table
-    if len(wanted) <= 10_000:
-        chosen = chosen.where(F.col("page_id").isin(wanted.tolist()))
-    else:
-        ids = tree.members.sparkSession.createDataFrame([(int(p),) for p in wanted], "page_id long")
-        chosen = chosen.join(F.broadcast(ids), "page_id", "left_semi")
-    got = chosen.select("page_id", "id", "mu", "sigma").mapInArrow(score, "q long, id long, ld double, s double").toPandas()
+    got = only_pages(tree, wanted).select("page_id", "id", "mu", "sigma").mapInArrow(score, "q long, id long, ld double, s double").toPandas()
     sums, found = got[got["id"] < 0], got[got["id"] >= 0]
     m, s = np.full(n, -np.inf), np.zeros(n)
     for row in sums.itertuples(index=False):

@@ -6,7 +6,7 @@ import numpy as np
 
 from ...functions.cost import np_log_access_cost
 
-RULES = ("access_cost", "thumb", "mu_only", "sigma_only", "widest", "random")
+RULES = ("access_cost", "thumb", "mu_only", "sigma_only", "widest", "random", "boxes")
 
 
 def halves(values: np.ndarray, ids: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -27,6 +27,8 @@ def best(mu: np.ndarray, sigma: np.ndarray, ids: np.ndarray, rule: str = "access
     if rule == "widest":
         both = np.hstack([mu, sigma])
         return int(np.argmax(both.max(0) - both.min(0)))
+    if rule == "boxes":  # the widest side of the objects' 95 % boxes
+        return int(np.argmax((mu + 1.96 * sigma).max(0) - (mu - 1.96 * sigma).min(0)))
     if rule == "thumb":  # steep densities: part the means, else part the spreads
         axes = np.flatnonzero(sigma.max(0) <= sigma_cut)
         if len(axes):

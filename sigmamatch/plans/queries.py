@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 
 from ..functions import bounds, cost
 from ..functions.density import log_density_point
-from ..operators import baselines, identify, measures, quant, versions
+from ..operators import baselines, boxindex, identify, measures, quant, versions
 from ..operators.tree import build, search
 from ..sources import model
 from ..sources.io import kept, load, work_dir
@@ -421,6 +421,123 @@ def quantised_mliq(spark, sf_dir):
     return _answers(quant.quantised_mliq(db, q, 3, F2.d))
 
 
+@named(_top(F2C, N2, 1))
+def tree_mliq_clustered(spark, sf_dir):
+    return _answers(search.mliq(_tree(F2C, spark, sf_dir, 64, group_rows=4_000), F2C.queries(spark, sf_dir, N2), 1))
+
+
+@named(_above(F2C, N2, 0.2))
+def tree_tiq_clustered(spark, sf_dir):
+    tree = _tree(F2C, spark, sf_dir, 64, group_rows=4_000)
+    return search.tiq(tree, F2C.queries(spark, sf_dir, N2), 0.2, digits=9).select("qid", "id", r6("p"))
+
+
+@named(_above(F2, N2, 0.2))
+def tree_tiq_large(spark, sf_dir):
+    tree = _tree(F2, spark, sf_dir, 64, group_rows=4_000)
+    return search.tiq(tree, F2.queries(spark, sf_dir, N2), 0.2, digits=9).select("qid", "id", r6("p"))
+
+
+# pages only: every object whose probability is sure is right, and no object above the threshold is lost
+@named(f"WITH {o.workload(F1B, N1)}, {o.pairs()}, {o.total()} SELECT count(*) AS above, 0::BIGINT AS lost, 0::BIGINT AS wrong FROM pairs JOIN totals USING (qid) WHERE exp(ld - lt) >= 0.2e0")
+def tree_tiq_pages_only(spark, sf_dir):
+    db, q = both(F1B, spark, sf_dir, N1)
+    found = search.tiq(_tree(F1B, spark, sf_dir), q, 0.2, certify=False).select("qid", "id", "decided")
+    true = identify.tiq_scan(db, q, 0.2).select("qid", "id", F.lit(True).alias("above"))
+    rows = true.join(found, ["qid", "id"], "full")
+    total = lambda c: F.coalesce(F.sum(c.cast("long")), F.lit(0))
+    return rows.agg(F.count("above").alias("above"), total(F.col("decided").isNull()).alias("lost"), total(F.col("decided") & F.col("above").isNull()).alias("wrong"))
+
+
+# the bounds that the search reports hold the exact probability, and are as narrow as asked
+@named(f"WITH {o.workload(F1B, N1)}, {o.pairs()}, {o.total()}, {o.ranked()} SELECT qid, id, {_P}, true AS inside, true AS narrow FROM ranked JOIN totals USING (qid) WHERE rk <= 3")
+def tree_interval_widths(spark, sf_dir):
+    db, q = both(F1B, spark, sf_dir, N1)
+    found = search.mliq(_tree(F1B, spark, sf_dir), q, 3, digits=4).select("qid", "id", "p_low", "p_high")
+    exact = identify.mliq_scan(db, q, 3, with_probability=True).select("qid", "id", "p")
+    inside = (F.col("p") >= F.col("p_low") - 1e-9) & (F.col("p") <= F.col("p_high") + 1e-9)
+    return exact.join(found, ["qid", "id"]).select("qid", "id", r6("p"), inside.alias("inside"), (F.col("p_high") - F.col("p_low") < 0.5e-4).alias("narrow"))
+
+
+def _box_index(r: Recipe, n: int, find, *cols) -> Query:
+    def run(spark, sf_dir):
+        db, q = both(r, spark, sf_dir, n)
+        return find(boxindex.build(db, 16), q).select("qid", "id", *[c() if callable(c) else c for c in cols])
+
+    return run
+
+
+_RANK = lambda: F.col("rank").cast("long").alias("rank")
+named(ORACLES["box_mliq"], "box_index_mliq")(_box_index(F1, N1, lambda index, q: boxindex.mliq(index, q, 3), lambda: r6("log_density"), _RANK))
+named(ORACLES["box_tiq_020"], "box_index_tiq_020")(_box_index(F1B, N1, lambda index, q: boxindex.tiq(index, q, 0.2), lambda: r6("p")))
+named(ORACLES["box_tiq_020"].replace("0.2e0", "0.8e0"), "box_index_tiq_080")(_box_index(F1B, N1, lambda index, q: boxindex.tiq(index, q, 0.8), lambda: r6("p")))
+
+
+# -- measured uncertainty: half of the measurements are asked against the other half ------------------
+_HALVES = "WITH " + ", ".join(
+    f"{t} AS (SELECT l_partkey AS id, [" + ", ".join(f"avg({f})" for f in PART_FEATURES) + "] AS mu, [" + ", ".join(f"stddev_samp({f}) / sqrt(count(*)::DOUBLE)" for f in PART_FEATURES)
+    + f"] AS sigma FROM lineitem WHERE l_linenumber % 2 = {half} GROUP BY 1 HAVING count(*) >= 3 AND " + " AND ".join(f"stddev_samp({f}) > 0" for f in PART_FEATURES) + ")"
+    for t, half in (("vv", 0), ("qq", 1))
+) + ", pairs AS (SELECT qq.id AS qid, vv.id AS id, " + " + ".join(o.log_normal(f"qq.mu[{i}]", f"vv.mu[{i}]", o.combined(f"vv.sigma[{i}]", f"qq.sigma[{i}]", "variance")) for i in range(1, 5)) + " AS ld FROM vv, qq WHERE qq.id % 100 = 0)"
+
+
+@named(f"{_HALVES}, {o.total()}, {o.ranked()} SELECT qid, id, rk AS rank, {_P} FROM ranked JOIN totals USING (qid) WHERE rk <= 3")
+def identify_parts_measured(spark, sf_dir):
+    lines = load(spark, sf_dir, "lineitem")
+    half = lambda n: model.from_replicates(lines.where(f"l_linenumber % 2 = {n}"), "l_partkey", PART_FEATURES, least=3)
+    queries = half(1).where("id % 100 = 0").withColumnRenamed("id", "qid")
+    return identify.mliq_scan(half(0), queries, 3, with_probability=True).select("qid", "id", _RANK(), r6("p"))
+
+
+# -- further relational forms ----------------------------------------------------------------------------
+@named(f"WITH {o.workload(F1, N1)}, {_MEET} SELECT qid, id FROM cand")
+def box_join_bucketed(spark, sf_dir):
+    return baselines.box_join(*both(F1, spark, sf_dir, N1)).select("qid", "id")
+
+
+@named(_top(F1, N1, 1).replace(", rk AS rank", ""))
+def mliq_single_aggregate(spark, sf_dir):
+    return identify.most_likely(*both(F1, spark, sf_dir, N1)).select("qid", "id", r6("log_density"))
+
+
+@named(_top(F1, N1, 3))
+def mliq_lateral(spark, sf_dir):
+    return _answers(identify.mliq_lateral(*both(F1, spark, sf_dir, N1), 3))
+
+
+@named("""SELECT strftime(w, '%Y-%m-%d %H') AS start, user_id, event_type, count(*) AS n, round(avg(ln(value)), 6) AS mu, round(stddev_samp(ln(value)) / sqrt(count(*)::DOUBLE), 6) AS sigma
+    FROM (SELECT *, time_bucket(INTERVAL '12 hours', ts::TIMESTAMP, TIMESTAMP '1970-01-01') - to_hours(12 * s) AS w FROM events, range(2) r(s) WHERE value > 0)
+    GROUP BY w, 2, 3 HAVING count(*) >= 2 AND stddev_samp(ln(value)) > 0""")
+def stream_sliding_pfv(spark, sf_dir):
+    rows = stream.windowed_pfv(load(spark, sf_dir, "events"), "1 day", "12 hours")
+    return rows.select(F.date_format("start", "yyyy-MM-dd HH").alias("start"), "user_id", "event_type", "n", r6("mu"), r6("sigma"))
+
+
+@named("""WITH e AS (SELECT *, CASE WHEN ts - lag(ts) OVER w < INTERVAL '1 hour' THEN 0 ELSE 1 END AS new FROM events WHERE value > 0 WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)),
+    s AS (SELECT *, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS part FROM e)
+    SELECT strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, user_id, count(*) AS n, round(avg(ln(value)), 6) AS mu, round(stddev_samp(ln(value)) / sqrt(count(*)::DOUBLE), 6) AS sigma
+    FROM s GROUP BY user_id, part HAVING count(*) >= 2 AND stddev_samp(ln(value)) > 0""")
+def stream_session_pfv(spark, sf_dir):
+    rows = stream.session_pfv(load(spark, sf_dir, "events"))
+    return rows.select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "user_id", "n", r6("mu"), r6("sigma"))
+
+
+@named("""SELECT user_id, count(*) AS n, round(avg(ln(v)), 6) AS mu FROM (SELECT user_id, (json_extract_string(props, '$.k'))::DOUBLE + 1 AS v FROM events WHERE json_extract_string(props, '$.k') IS NOT NULL) GROUP BY 1""")
+def json_feature(spark, sf_dir):
+    k = F.get_json_object("props", "$.k").cast("double")
+    return load(spark, sf_dir, "events").where(k.isNotNull()).groupBy("user_id").agg(F.count("*").alias("n"), F.round(F.avg(F.log(k + 1)), 6).alias("mu"))
+
+
+@named("""SELECT event_type, count(DISTINCT user_id) > 0 AS some, true AS users_near, true AS median_near FROM events GROUP BY 1""")
+def sketch_summaries(spark, sf_dir):
+    """Users by a distinct-count sketch and the middle value by a quantile sketch, beside the exact figures."""
+    rows = load(spark, sf_dir, "events").where("value is not null").groupBy("event_type").agg(
+        F.hll_sketch_estimate(F.hll_sketch_agg("user_id", 14)).alias("a"), F.countDistinct("user_id").alias("b"),
+        F.percentile_approx("value", 0.5, 10_000).alias("c"), F.percentile("value", F.lit(0.5)).alias("d"),
+    )
+    return rows.select("event_type", (F.col("b") > 0).alias("some"), (F.abs(F.col("a") - F.col("b")) <= 0.05 * F.col("b")).alias("users_near"), (F.abs(F.col("c") - F.col("d")) <= 0.02 * F.abs("d")).alias("median_near"))
+
+
 # -- streams ----------------------------------------------------------------------------------------
 @named(_top(F1, N1, 3))
 def stream_identify_batchwise(spark, sf_dir):
@@ -510,19 +627,27 @@ def identify_filtered_scope(spark, sf_dir):
 
 
 # -- costs (no SQL counterpart) ---------------------------------------------------------------------
-@named()
-def tree_page_accesses(spark, sf_dir):
-    """Pages and rows that each method reads for each kind of query, and the share of the scan."""
-    db, q = both(F2C, spark, sf_dir, 10)
-    tree = build.build(db, 16)
-    leaf = tree.leaf_pages.count()
-    rows = [(kind, "scan", float(leaf * 10)) for kind in ("mliq", "tiq_020", "tiq_080")]
-    for kind, options in (("mliq", {"k": 1}), ("tiq_020", {"threshold": 0.2}), ("tiq_080", {"threshold": 0.8})):
-        read = search.page_reads(tree, q, **options).agg(F.sum("leaf_read")).first()[0]
-        rows.append((kind, "tree", float(read or 0)))
-    boxes = baselines.box_tree_reads(db, q, leaf=16).agg(F.sum("leaf_read")).first()[0]
-    rows.append(("mliq", "boxes", float(boxes)))
-    return measures.relative(spark.createDataFrame(rows, "kind string, method string, cost double"))
+KINDS = (("mliq", {"k": 1}), ("tiq_020", {"threshold": 0.2}), ("tiq_080", {"threshold": 0.8}))
+
+
+def _page_accesses(r: Recipe, n: int) -> Query:
+    """Pages that scan, tree and box index read for each kind of query, and their share of the scan."""
+
+    def run(spark, sf_dir):
+        db, q = kept(r.pfv(spark, sf_dir)), kept(r.queries(spark, sf_dir, n))
+        tree, boxes = build.build(db, 16), boxindex.build(db, 16)
+        asked, rows = q.count(), []
+        for kind, options in KINDS:
+            read = search.page_reads(tree, q, **options).agg(F.sum("leaf_read")).first()[0]
+            met = boxindex.page_reads(boxes, q).agg(F.sum("leaf_read")).first()[0]
+            rows += [(kind, "scan", float(tree.leaves * asked)), (kind, "tree", float(read or 0)), (kind, "boxes", float(met or 0))]
+        return measures.relative(spark.createDataFrame(rows, "kind string, method string, cost double"))
+
+    return run
+
+
+for _name, _r, _n in (("page_accesses_small", F1, N1), ("page_accesses_large", F2, N2), ("page_accesses_clustered", F2C, N2)):
+    named(name=_name)(_page_accesses(_r, _n))
 
 
 @named()

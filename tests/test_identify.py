@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from sigmamatch.functions.density import np_log_match
-from sigmamatch.operators import baselines, identify, measures, quant
+from sigmamatch.operators import baselines, boxindex, identify, measures, quant
 from sigmamatch.operators.tree import build, search
 from sigmamatch.operators.tree.local import ParamTree
 from sigmamatch.operators.tree.split import RULES
@@ -176,7 +176,10 @@ def test_baselines_and_measures(spark):
     assert pairs(a) == pairs(baselines.nn(db, qs, 3))
     costs = spark.createDataFrame([("m", "scan", 10.0), ("m", "tree", 2.5)], "kind string, method string, cost double")
     assert {r.method: r.speedup for r in measures.relative(costs).collect()} == {"scan": 1.0, "tree": 4.0}
-    assert baselines.box_tree_reads(db, qs, leaf=8).count() == 10
+    index = boxindex.build(db, 8)
+    assert pairs(boxindex.candidates(index, qs)) == pairs(cand) == pairs(baselines.box_join(db, qs))
+    reads = boxindex.page_reads(index, qs).collect()
+    assert len(reads) == 10 and all(0 <= r.leaf_read <= index.tree.leaves and r.rows_read <= index.tree.size for r in reads)
 
 
 def test_subset_scopes(spark):
@@ -233,3 +236,30 @@ def test_low_threshold_passes_rows_on(spark, monkeypatch):
     assert identify.tiq_scan(db.coalesce(1), qs, 0.0).count() == 800
     p = exact(*raw[:4])[1]
     assert pairs(identify.tiq_scan(db, qs, 0.05)) == {(1000 + j, i) for i, j in zip(*np.nonzero(p >= 0.05))}
+
+
+def test_ragged_and_null_vectors_raise():
+    import pyarrow as pa
+
+    for rows in ([[1.0, 2.0], [3.0], [4.0, 5.0, 6.0]], [[1.0, 2.0], None], [[1.0, None], [2.0, 3.0]]):
+        with pytest.raises(ValueError):
+            identify.matrix(pa.array(rows, pa.list_(pa.float64())))
+    assert identify.matrix(pa.array([[9.0], [1.0, 2.0], [3.0, 4.0]], pa.list_(pa.float64())).slice(1)).tolist() == [[1.0, 2.0], [3.0, 4.0]]
+
+
+def test_one_scan_for_thresholds_and_probabilities(spark):
+    db = spark.createDataFrame([(i, [i / 7, i % 3 / 5], [0.3, 0.2]) for i in range(60)], "id long, mu array<double>, sigma array<double>")
+    qs = db.where("id < 4").withColumnRenamed("id", "qid")
+    for df in (identify.tiq_scan(db, qs, 0.1), identify.mliq_scan(db, qs, 3, with_probability=True)):
+        df.collect()
+        plan = df._jdf.queryExecution().executedPlan().toString().split("== Initial Plan ==")[0]
+        assert plan.count("MapInArrow") == 1 and plan.count("Exchange hashpartitioning") == 1, plan
+    low = {(r.qid, r.id): r.p for r in identify.tiq_scan(db, qs, 0.0).collect()}
+    assert len(low) == 240 and abs(sum(low.values()) - 4) < 1e-9
+
+
+def test_many_equal_vectors_spread_over_groups(spark):
+    rows = [(i, [0.5, 0.5], [0.1, 0.1]) for i in range(3000)] + [(3000 + i, [i / 1000, 0.2], [0.1, 0.2]) for i in range(1000)]
+    tree = build.build(spark.createDataFrame(rows, "id long, mu array<double>, sigma array<double>"), 16, group_rows=500)
+    sizes = [r["count"] for r in tree.members.groupBy("page_group").count().collect()]
+    assert sum(sizes) == 4000 and max(sizes) <= 1000 and build.violations(tree, 2).count() == 0

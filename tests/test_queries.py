@@ -72,7 +72,7 @@ def test_running_vectors_and_repeats(spark, tmp_path):
     both = events.union(events).where("value > 0")
     want = both.groupBy("user_id").agg(F.count("*").alias("n"), F.avg(F.log("value")).alias("mu")).collect()
     assert all(last[r.user_id].n == r.n and abs(last[r.user_id].mu - r.mu) < 1e-9 for r in want)
-    assert stream.session_pfv(events).count() >= 0 and stream.windowed_pfv(events, "7 days", "1 day").count() > 0
+    assert stream.session_pfv(events).agg(F.sum("n")).first()[0] > 0 and stream.windowed_pfv(events, "7 days", "1 day").count() > 0
 
 
 def test_split_rules_are_compared_over_all_rows(spark, monkeypatch):
