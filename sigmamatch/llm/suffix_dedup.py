@@ -14,7 +14,11 @@ A byte goes if a 50-byte string that covers it also starts in a document with a
    by h bytes, one stable pass over the merged transform gives the order by h + 2 bytes and shows
    where common prefixes end.  After 25 rounds the intervals without an end hold equal 50-byte
    strings; their smallest id stays.  No suffix of the union is ever sorted again.
-4. Documents meet the byte ranges to remove, and the rest is hashed.
+4. A bucket of more than ``hot_bytes`` of stretches is never held: each of its stretches is cut into
+   parts of 5 windows, then of 1, which share 46, then all 50 bytes, and goes on to a bucket by those
+   bytes.  Equal parts are collapsed before each exchange, so that a string that every document holds
+   sends one part a task.
+5. Documents meet the byte ranges to remove, and the rest is hashed.
 
 Defined results: null text counts as empty; a text of fewer than 50 bytes stays whole; rows with a
 null id stay whole and make nothing go; an id names one text, rows that repeat it share its ranges;
@@ -38,6 +42,8 @@ LENGTH, GRAM = 50, 16
 BUCKET_BYTES, HOME_BYTES, LEAST_BUCKETS = 2 << 20, 8 << 20, 256
 #: Bytes of a task's text that are looked through at once; bytes of a shard.
 CHUNK, SHARD = 4 << 20, 200_000
+#: Bytes of stretches that a bucket may hold; windows of a part, by level, in a bucket that holds more.
+HOT_BYTES, PARTS = 32 << 20, (5, 1)
 _A, _B, _C = (np.uint64(x) for x in (0x9E3779B97F4A7C15, 0xD6E8FEB86659FD93, 0xC2B2AE3D27D4EB4F))
 _TIMES = np.random.RandomState(11).randint(0, 1 << 62, (2, 128)).astype(np.uint64) * np.uint64(2) + np.uint64(1)
 ENTRY = (("hash", np.uint64), ("key", np.int64), ("at", np.int32), ("n", np.uint8), ("gram", np.uint8))
@@ -336,59 +342,117 @@ def repeats_in_bucket(flat: np.ndarray, anchor: np.ndarray, key: np.ndarray, at:
     return {c: np.concatenate(x) for c, x in out.items()}
 
 
+def _sent(cols: dict[str, np.ndarray], data: np.ndarray, begin: np.ndarray, n: np.ndarray, buckets: int, homes: int) -> pa.Table:
+    """Rows (dest, data): stretches by bucket, without those that an earlier document here holds too; their ranges go under negative homes."""
+    group, head = _collapse(data, begin, n, cols["key"])
+    later = cols["key"] > cols["key"][head][group]
+    ranges = {"key": cols["key"][later], "at": cols["at"][later], "n": n[later]}
+    stay = np.flatnonzero(~later)
+    dest = _route(cols["hash"][stay], buckets)
+    stay = stay[np.argsort(dest, kind="stable")]
+    dest = np.sort(dest, kind="stable")
+    first = np.flatnonzero(np.r_[True, dest[1:] != dest[:-1]])
+    rows, to, squeeze = [], [], zstandard.ZstdCompressor(level=3).compress
+    edges = np.append(first, len(dest))
+    for a, b in zip(edges[:-1], edges[1:], strict=True):
+        own = stay[a:b]
+        head_ = squeeze(pack({c: x[own] for c, x in cols.items()}, STRETCH))
+        rows.append(len(head_).to_bytes(4, "little") + head_ + squeeze(_stretch_bytes(data, begin[own], n[own])[0].tobytes()))
+        to.append(int(dest[a]))
+    batches = [pa.RecordBatch.from_arrays([pa.array(to, pa.int64()), pa.array(rows, pa.binary())], names=["dest", "data"])]
+    if later.any():
+        batches.append(_dealt(ranges, -1 - _home(ranges["key"], homes), RANGE))
+    return pa.Table.from_batches(batches)
+
+
+def _received(parts: list[bytes]) -> tuple[dict[str, np.ndarray], np.ndarray]:
+    """Rows of a bucket -> columns of the stretches, and their bytes one after another."""
+    grow = zstandard.ZstdDecompressor().decompress
+    sizes = [int.from_bytes(p[:4], "little") for p in parts]
+    cols = _joined([p[4 : 4 + x] for p, x in zip(parts, sizes, strict=True)], STRETCH)
+    return cols, np.frombuffer(b"".join(grow(p[4 + x :]) for p, x in zip(parts, sizes, strict=True)), np.uint8)
+
+
 def _stretches(buckets: int, homes: int):
     def cut(docs: pa.Table, entries: pa.Table) -> pa.Table:
         """The documents and the repeated anchors of one home -> stretches by anchor bucket."""
-        schema = pa.schema([("dest", pa.int64()), ("data", pa.binary())])
         grow = zstandard.ZstdDecompressor().decompress
         texts = {k: grow(t) for k, t in zip(docs.column("doc_id").to_pylist(), docs.column("text").to_pylist(), strict=True) if t is not None and k is not None}
         cols = _joined(entries.column("data").to_pylist(), ENTRY)
         if not texts or not len(cols["key"]):
-            return schema.empty_table()
+            return pa.schema([("dest", pa.int64()), ("data", pa.binary())]).empty_table()
         keys = np.array(sorted(texts), np.int64)
         flat = np.frombuffer(b"".join(texts[k] for k in keys.tolist()), np.uint8)
         begins = np.cumsum([0] + [len(texts[k]) for k in keys.tolist()])[:-1]
         n = cols["n"].astype(np.int64) + LENGTH - 1
         data, begin = _stretch_bytes(flat, begins[np.searchsorted(keys, cols["key"])] + cols["at"], n)
-        # equal stretches of later documents go here and now
-        group, head = _collapse(data, begin, n, cols["key"])
-        later = cols["key"] > cols["key"][head][group]
-        ranges = {"key": cols["key"][later], "at": cols["at"][later], "n": n[later]}
-        stay = np.flatnonzero(~later)
-        dest = _route(cols["hash"][stay], buckets)
-        stay = stay[np.argsort(dest, kind="stable")]
-        dest = np.sort(dest, kind="stable")
-        first = np.flatnonzero(np.r_[True, dest[1:] != dest[:-1]])
-        rows, to, squeeze = [], [], zstandard.ZstdCompressor(level=3).compress
-        edges = np.append(first, len(dest))
-        for a, b in zip(edges[:-1], edges[1:], strict=True):
-            own = stay[a:b]
-            head_ = pack({c: x[own] for c, x in cols.items()}, STRETCH)
-            head_ = squeeze(head_)
-            rows.append(len(head_).to_bytes(4, "little") + head_ + squeeze(_stretch_bytes(data, begin[own], n[own])[0].tobytes()))
-            to.append(int(dest[a]))
-        if later.any():  # negative: ranges already known, by home
-            home = int(_home(ranges["key"][:1], homes)[0])
-            rows.append(squeeze(pack(ranges, RANGE)))
-            to.append(-1 - home)
-        return pa.table([pa.array(to, pa.int64()), pa.array(rows, pa.binary())], schema=schema)
+        return _sent(cols, data, begin, n, buckets, homes)
 
     return cut
 
 
-def _merge(homes: int):
+def cut_parts(cols: dict[str, np.ndarray], flat: np.ndarray, width: int) -> tuple[dict[str, np.ndarray], np.ndarray, np.ndarray]:
+    """Stretches cut into parts of at most ``width`` windows, with where each begins and how long it is.
+
+    Windows part by how many bytes they hold before the anchor, so equal windows come in like parts;
+    the new name is taken from the bytes that all windows of such a part hold.
+    """
+    n = cols["n"].astype(np.int64)
+    begin = np.cumsum(n + LENGTH - 1) - (n + LENGTH - 1)
+    gram, out = cols["gram"].astype(np.int64), []
+    for low in range(0, LENGTH - GRAM + 1, width):
+        high = min(low + width - 1, LENGTH - GRAM)
+        most, least = np.minimum(gram, high), np.maximum(gram - n + 1, low)
+        own = np.flatnonzero(most >= least)
+        skip = (gram - most)[own]
+        common = flat[(begin[own] + gram[own] - low)[:, None] + np.arange(LENGTH - high + low)].astype(np.uint64) + np.uint64(1)
+        name = _scramble((common * _TIMES[0][: common.shape[1]]).sum(1) ^ _scramble(cols["hash"][own] + np.uint64(low))) >> np.uint64(16)
+        out.append({"hash": name, "key": cols["key"][own], "at": cols["at"][own] + skip, "n": (most - least)[own] + 1, "gram": most[own], "begin": begin[own] + skip})
+    made = {c: np.concatenate([x[c] for x in out]) for c in out[0]}
+    at = made.pop("begin")
+    return made, at, made["n"] + LENGTH - 1
+
+
+def _merge(buckets: int, homes: int, hot: int, width: int | None):
+    """Settle buckets; one of over ``hot`` bytes goes on in parts of ``width`` windows (None: is settled as it is)."""
+
+    def settled(rows: list[bytes]) -> Iterator[pa.RecordBatch]:
+        cols, flat = _received(rows)
+        gone = repeats_in_bucket(flat, cols["hash"], cols["key"], cols["at"].astype(np.int64), cols["n"], cols["gram"])
+        if len(gone["key"]):
+            home = _home(gone["key"], homes)
+            yield _dealt(gone, home if width is None else -1 - home, RANGE)
+
+    def finer(rows: list[bytes]) -> Iterator[pa.RecordBatch]:
+        for row in rows:
+            cols, flat = _received([row])
+            made, begin, n = cut_parts(cols, flat, width)
+            data, begin = _stretch_bytes(flat, begin, n)
+            yield from _sent(made, data, begin, n, buckets, homes).to_batches()
+
     def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for dest, parts in _grouped(batches):
-            if dest < 0:
-                yield pa.RecordBatch.from_arrays([pa.array([-1 - dest] * len(parts), pa.int64()), pa.array(parts, pa.binary())], names=["dest", "data"])
-                continue
-            grow = zstandard.ZstdDecompressor().decompress
-            sizes = [int.from_bytes(p[:4], "little") for p in parts]
-            cols = _joined([p[4 : 4 + x] for p, x in zip(parts, sizes, strict=True)], STRETCH)
-            flat = np.frombuffer(b"".join(grow(p[4 + x :]) for p, x in zip(parts, sizes, strict=True)), np.uint8)
-            gone = repeats_in_bucket(flat, cols["hash"], cols["key"], cols["at"].astype(np.int64), cols["n"], cols["gram"])
-            if len(gone["key"]):
-                yield _dealt(gone, _home(gone["key"], homes), RANGE)
+        at, rows, size, over = None, [], 0, False
+
+        def done() -> Iterator[pa.RecordBatch]:
+            if rows and at < 0:
+                home = -1 - at if width is None else at
+                yield pa.RecordBatch.from_arrays([pa.array([home] * len(rows), pa.int64()), pa.array(rows, pa.binary())], names=["dest", "data"])
+            elif rows:
+                yield from finer(rows) if over else settled(rows)
+
+        for batch in batches:
+            for dest, data in zip(batch.column("dest").to_pylist(), batch.column("data").to_pylist(), strict=True):
+                if dest != at:
+                    yield from done()
+                    at, rows, size, over = dest, [], 0, False
+                rows.append(data)
+                if dest >= 0 and width is not None:
+                    size += zstandard.frame_content_size(data[4 + int.from_bytes(data[:4], "little") :])
+                    if over or size > hot:
+                        over = True
+                        yield from finer(rows)
+                        rows = []
+        yield from done()
 
     return merge
 
@@ -429,7 +493,7 @@ def _squeezed(homes: int):
     return squeeze
 
 
-def remove_repeats(docs: DataFrame) -> DataFrame:
+def remove_repeats(docs: DataFrame, hot_bytes: int = HOT_BYTES) -> DataFrame:
     """(doc_id, n_bytes, n_removed, n_spans, kept_sha256), one row per document."""
     texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.encode(F.col("text").cast("string"), "UTF-8").alias("text"))
     total = texts.agg(F.sum(F.octet_length("text"))).first()[0] or 0
@@ -439,5 +503,7 @@ def remove_repeats(docs: DataFrame) -> DataFrame:
     # one plan, so that both meetings of the documents read one exchange of the compressed texts
     homed = texts.mapInArrow(_squeezed(homes), "doc_id long, text binary, dest long")
     found = homed.groupBy("dest").cogroup(entries.groupBy("dest")).applyInArrow(_stretches(buckets, homes), "dest long, data binary")
-    ranges = found.repartition("dest").sortWithinPartitions("dest").mapInArrow(_merge(homes), "dest long, data binary")
+    ranges = found
+    for width in (*PARTS, None):
+        ranges = ranges.repartition("dest").sortWithinPartitions("dest").mapInArrow(_merge(buckets, homes, hot_bytes, width), "dest long, data binary")
     return homed.groupBy("dest").cogroup(ranges.groupBy("dest")).applyInArrow(_cleaned, "doc_id long, n_bytes long, n_removed long, n_spans long, kept_sha256 string")
