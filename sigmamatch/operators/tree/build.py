@@ -16,6 +16,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ...functions.cost import np_log_access_cost
 from ...sources.io import kept
 from ..identify import matrix
 from .split import best, halves, leaves
@@ -188,31 +189,77 @@ def violations(tree: Tree, d: int) -> DataFrame:
     return loose.unionByName(size).unionByName(fan)
 
 
-def insert(tree: Tree, rows: DataFrame, rule: str = "access_cost", enlargement: str = "volume") -> Tree:
-    """Add objects: route each to a leaf (one that it fits, else the one that grows least), then split what is too full."""
-    leaf = tree.leaf_pages.orderBy("page_id").toPandas()
-    if not len(leaf):
-        return build(rows, tree.capacity, rule)
-    box = tuple(np.array(leaf[c].tolist(), float) for c in ("mu_lo", "mu_hi", "sg_lo", "sg_hi"))
-    page = leaf["page_id"].to_numpy()
+def growth(box: tuple[np.ndarray, ...], mu: np.ndarray, sigma: np.ndarray, enlargement: str) -> np.ndarray:
+    """How much each box grows by each vector, as a difference of logs: (vectors, boxes)."""
+    m, s = mu[:, None], sigma[:, None]
+    new = np.minimum(box[0], m), np.maximum(box[1], m), np.minimum(box[2], s), np.maximum(box[3], s)
+    if enlargement == "access_cost":
+        return np_log_access_cost(*new).sum(-1) - np_log_access_cost(*box).sum(-1)
+    size = lambda b: np.log(np.concatenate([b[1] - b[0], b[3] - b[2]], axis=-1) + 1e-9).sum(-1)
+    return size(new) - size(box)
+
+
+class Paths:
+    """The boxes of all levels, for the ways of vectors from the root to a leaf."""
+
+    def __init__(self, pages: pd.DataFrame) -> None:
+        pages = pages.sort_values("page_id").reset_index(drop=True)
+        self.ids, self.leaf = pages["page_id"].to_numpy(np.int64), (pages["level"] == 0).to_numpy()
+        self.box = tuple(np.array(pages[c].tolist(), float) for c in ("mu_lo", "mu_hi", "sg_lo", "sg_hi"))
+        parent = pages["parent"].to_numpy(np.int64)
+        self.root = int(np.flatnonzero(parent == -1)[0])
+        order = np.argsort(parent, kind="stable")
+        first = np.flatnonzero(np.r_[True, np.diff(parent[order]) != 0])
+        above = np.searchsorted(self.ids, parent[order[first]])
+        self.children = {int(p): c for p, c in zip(above, np.split(order, first[1:]), strict=True) if parent[c[0]] != -1}
+        self.fan = max((len(c) for c in self.children.values()), default=1)
+
+    def leaves_for(self, mu: np.ndarray, sigma: np.ndarray, descend: str = "children", enlargement: str = "volume") -> np.ndarray:
+        """The leaf of each vector: the only child that it fits, else all that it fits, else the one that grows least
+        (``descend="exhaustive"``: all); of the leaves reached, one that it fits before one that grows least."""
+        found, outside, grown = np.zeros(len(mu), np.int64), np.full(len(mu), 2), np.full(len(mu), np.inf)
+        todo = [(self.root, np.arange(len(mu)))]
+        while todo:
+            at, index = todo.pop()
+            kids = np.array([at]) if self.leaf[at] else self.children[at]
+            box, m, s = tuple(b[kids] for b in self.box), mu[index], sigma[index]
+            fits = ((box[0] <= m[:, None]) & (m[:, None] <= box[1]) & (box[2] <= s[:, None]) & (s[:, None] <= box[3])).all(-1)
+            if self.leaf[at]:
+                out, more = 1 - fits[:, 0], growth(box, m, s, enlargement)[:, 0]
+                better = (out < outside[index]) | ((out == outside[index]) & (more < grown[index]))
+                index = index[better]
+                found[index], outside[index], grown[index] = self.ids[at], out[better], more[better]
+                continue
+            lost = np.flatnonzero(~fits.any(1))
+            if len(lost):
+                if descend == "exhaustive":
+                    fits[lost] = True
+                else:
+                    fits[lost, growth(box, m[lost], s[lost], enlargement).argmin(1)] = True
+            for j in range(len(kids) - 1, -1, -1):  # the first child is followed first
+                if fits[:, j].any():
+                    todo.append((int(kids[j]), index[fits[:, j]]))
+        return found
+
+
+#: Numbers that one step of insertion compares at once.
+STEP = 4_000_000
 
-    def size(lo, hi, sl, sh):
-        return np.log(np.concatenate([hi - lo, sh - sl], axis=1) + 1e-9).sum(1)
 
-    own = size(*box)
+def insert(tree: Tree, rows: DataFrame, rule: str = "access_cost", enlargement: str = "volume", descend: str = "children") -> Tree:
+    """Add objects: lead each from the root to a leaf by the path rules, then split what is too full."""
+    boxes_ = tree.pages.toPandas()
+    if not len(boxes_):
+        return build(rows, tree.capacity, rule)
+    paths = Paths(boxes_)
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            mu, sigma, to = matrix(batch.column(1)), matrix(batch.column(2)), []
-            for m, s in zip(mu, sigma, strict=True):
-                new = np.minimum(box[0], m), np.maximum(box[1], m), np.minimum(box[2], s), np.maximum(box[3], s)
-                if enlargement == "access_cost":
-                    from ...functions.cost import np_log_access_cost
-
-                    grown = (np_log_access_cost(*new) - np_log_access_cost(*box)).sum(1)
-                else:
-                    grown = size(*new) - own
-                to.append(int(page[np.argmin(grown)]))  # a box that the vector fits doesn't grow
+            if not batch.num_rows:
+                continue
+            mu, sigma = matrix(batch.column(1)), matrix(batch.column(2))
+            step = max(1, STEP // (paths.fan * mu.shape[1]))
+            to = np.concatenate([paths.leaves_for(mu[i : i + step], sigma[i : i + step], descend, enlargement) for i in range(0, len(mu), step)])
             yield pa.RecordBatch.from_arrays([pa.array(to, pa.int64()), *batch.columns], names=["page_id", "id", "mu", "sigma"])
 
     delta = rows.select("id", "mu", "sigma").mapInArrow(place, "page_id long, id long, mu array<double>, sigma array<double>")

@@ -1,6 +1,7 @@
 import math
 
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import functions as F
 
@@ -129,6 +130,36 @@ def test_local_insert(descend, enlargement):
         assert {g[0] for g in tree.mliq(q_mu[j], q_sigma[j], 3)[0]} == {i for _, i in top(ld[:, [j]], 3)}
 
 
+@pytest.mark.parametrize("descend", ["children", "exhaustive"])
+@pytest.mark.parametrize("enlargement", ["volume", "access_cost"])
+def test_paths_lead_to_the_same_leaves(descend, enlargement):
+    mu, sigma, *_ = data(700, 4, 3)
+    tree = ParamTree.build(range(500), mu[:500], sigma[:500], capacity=6, descend=descend, enlargement=enlargement)
+    assert tree.root.level >= 2
+    names, count = {}, {}
+
+    def name(node):  # in the order of the children on every level
+        names[id(node)] = (node.level << 56) + count.setdefault(node.level, 0)
+        count[node.level] += 1
+        for c in node.children:
+            name(c)
+
+    name(tree.root)
+    rows = [(names[id(n)], n.level, names[id(n.parent)] if n.parent else -1, *n.box) for n in tree.nodes()]
+    paths = build.Paths(pd.DataFrame(rows, columns=["page_id", "level", "parent", "mu_lo", "mu_hi", "sg_lo", "sg_hi"]))
+    got = paths.leaves_for(mu, sigma, descend, enlargement)
+    want = [names[id(tree._leaf_for(tree.root, m, s))] for m, s in zip(mu, sigma)]
+    assert got.tolist() == want and len(set(want)) > 20
+
+
+def test_insertion_into_small_trees(spark):
+    db, qs = frames(spark, *data(60, 3, 5))
+    for first in (0, 1, 3):  # no leaf, one leaf, few objects
+        tree = build.insert(build.build(db.where(F.col("id") < first), 4), db.where(F.col("id") >= first))
+        assert tree.members.count() == 60 and build.violations(tree, 3).count() == 0
+        assert pairs(search.mliq(tree, qs, 2)) == top(exact(*data(60, 3, 5)[:4])[0], 2)
+
+
 def test_distributed_tree(spark, tmp_path):
     raw = data(900, 4, 15)
     db, qs = frames(spark, *raw)
