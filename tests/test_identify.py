@@ -184,6 +184,35 @@ def test_distributed_tree(spark, tmp_path):
     assert search.mliq(build.build(db.limit(0), 8), qs, 3).count() == 0
 
 
+def test_levels_packed_by_aggregates_are_those_of_the_driver(spark, monkeypatch):
+    db, _ = frames(spark, *data(900, 4, 3))
+    cols = ["page_id", "level", "parent", "n", "mu_lo", "mu_hi", "sg_lo", "sg_hi"]
+    want = build.build(db, 4, group_rows=200)
+    monkeypatch.setattr(build, "DRIVER_PAGES", 10)
+    tree = build.build(db, 4, group_rows=200)
+    assert tree.leaves == want.leaves > 100 and build.violations(tree, 4).count() == 0
+    assert sorted(tree.pages.select(cols).collect()) == sorted(want.pages.select(cols).collect())
+
+
+def test_search_holds_nothing_a_page_on_the_driver(spark, monkeypatch):
+    raw = data(900, 4, 15)
+    db, qs = frames(spark, *raw)
+    ld, p = exact(*raw[:4])
+    tree = build.build(db, 4, group_rows=200)
+    want = search.page_reads(tree, qs, k=2).collect()
+    monkeypatch.setattr(search, "SEARCH_BATCH", 4)
+    monkeypatch.setattr(search, "BLOCK", 16)
+    monkeypatch.setattr(search, "STEP", 100)
+    monkeypatch.setattr(search, "BROADCAST_BYTES", 0)
+    for what in ("toPandas", "toLocalIterator"):
+        monkeypatch.setattr(type(db), what, None)
+    assert pairs(search.mliq(tree, qs, 2)) == pairs(search.static_cut_mliq(tree, qs, 2)) == top(ld, 2)
+    assert pairs(search.tiq(tree, qs, 0.2)) == {(1000 + j, i) for i, j in zip(*np.nonzero(p >= 0.2))}
+    got = {r.qid: r.leaf_read for r in search.page_reads(tree, qs, k=2).collect()}
+    # best-first order: every page whose hull reaches the second best was read, and not all pages
+    assert got.keys() == {r.qid for r in want} and all(0 < n <= tree.leaves for n in got.values()) and sum(got.values()) < 15 * tree.leaves
+
+
 def test_baselines_and_measures(spark):
     raw = data(200, 4, 10)
     db, qs = frames(spark, *raw)
