@@ -2,6 +2,7 @@ import math
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
@@ -213,6 +214,24 @@ def test_search_holds_nothing_a_page_on_the_driver(spark, monkeypatch):
     assert got.keys() == {r.qid for r in want} and all(0 < n <= tree.leaves for n in got.values()) and sum(got.values()) < 15 * tree.leaves
 
 
+def test_codes_are_bounded_in_small_steps():
+    import tracemalloc
+
+    mu, sigma, q_mu, q_sigma, _ = data(5000, 4, 200)
+    grid = quant.Grid(mu.min(0), np.ptp(mu, axis=0) / 256, np.log(sigma.min(0)), np.ptp(np.log(sigma), axis=0) / 256)
+    m = np.clip((mu - grid.mu_lo) / grid.mu_step, 0, 255).astype(np.uint8)
+    s = np.clip((np.log(sigma) - grid.sg_lo) / grid.sg_step, 0, 255).astype(np.uint8)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(5000), pa.int64()), pa.array([r.tobytes() for r in np.hstack([m, s])], pa.binary())], names=["id", "code"])
+    q = identify.Queries([{"qid": i, "mu": a, "sigma": b} for i, (a, b) in enumerate(zip(q_mu, q_sigma))])
+    run = quant._survivors(q, grid, 3, 4, "variance")
+    tracemalloc.start()
+    found = {i for b in run(iter([batch])) for i in b.column(0).to_pylist()}
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    best = {int(i) for _, i in top(exact(mu, sigma, q_mu, q_sigma)[0], 3)}
+    assert best <= found and len(found) < 5000 and peak < 60e6
+
+
 def test_baselines_and_measures(spark):
     raw = data(200, 4, 10)
     db, qs = frames(spark, *raw)
