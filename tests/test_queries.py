@@ -80,3 +80,12 @@ def test_split_rules_are_compared_over_all_rows(spark, monkeypatch):
     monkeypatch.setattr(engine.build, "build", lambda db, *a, **o: seen.append(db.count()) or whole(db, *a, **o))
     assert engine.QUERIES["split_rule_ablation"](spark, SF).count() == 6
     assert seen == [load(spark, SF, "orders").count()] * 6
+
+
+@pytest.mark.parametrize("name", ["fig1_example", "hull_sectors"])
+def test_examples_read_a_given_table(spark, name):
+    df = engine.QUERIES[name](spark, SF)
+    assert any("customer.parquet" in f for f in df.inputFiles())
+    assert df.count() == load(spark, SF, "customer").count()
+    if name == "hull_sectors":
+        assert {r.sector for r in df.select("sector").collect()} == set(range(1, 8))
