@@ -228,6 +228,8 @@ def _clusters(reps: DataFrame, members: DataFrame) -> DataFrame | None:
             named = near(members, labels.withColumnRenamed("node", "rid"), "rid", "left").select("key", "rid", "head", F.coalesce("label", "rid").alias("label"))
             named = stored(named, "named")
             split = stored(named.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low < high").select("key", "low"), "split")
+            if not split.limit(1).count():  # every bucket lies in one cluster, so nothing is left to compare
+                return labels
             rest = near(named, split, "key")
             if step == HEADS:
                 rest = rest.select("key", "rid", "label", (F.col("label") == F.col("low")).cast("int").alias("main"))

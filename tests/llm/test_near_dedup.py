@@ -94,3 +94,24 @@ def test_chains_are_verified_by_bucket(spark, monkeypatch):
         rows.append((i, " ".join(words)))
     out = near_duplicates(spark.createDataFrame(rows, "doc_id long, text string")).collect()
     assert {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in out} == brute(rows) and {r.component_id for r in out} == {0}
+
+
+def test_components_of_few_edges_need_no_rounds(spark):
+    from sigmamatch.llm.common import components, stored
+
+    rng = random.Random(4)
+    edges = [(i, i + 1) for i in range(60)] + [(1000 - i, 900) for i in range(50)] + [(5, 5), (7, None)]
+    edges += [(2000 + rng.randrange(300), 2000 + rng.randrange(300)) for _ in range(200)]
+    rng.shuffle(edges)
+    df = stored(spark.createDataFrame(edges, "u long, v long").repartition(3), "links")
+    tracker, sc = spark.sparkContext.statusTracker(), spark.sparkContext
+    found, jobs = {}, {}
+    for limit in (None, 0):
+        sc.setJobGroup(f"components {limit}", "")
+        found[limit] = sorted(map(tuple, components(df, limit).collect()))
+        jobs[limit] = len(tracker.getJobIdsForGroup(f"components {limit}"))
+    sc.setLocalProperty("spark.jobGroup.id", None)
+    assert found[None] == found[0] and len(found[0]) > 250
+    assert {v for n, v in found[0] if n <= 60} == {0} and {v for n, v in found[0] if 900 <= n <= 1000} == {900}
+    assert jobs[None] <= 4 < jobs[0]
+    assert components(df.limit(0)).count() == 0
