@@ -3,7 +3,7 @@ import math
 import random
 import re
 
-from sigmamatch.llm.decontam import MASKS, decontaminate, report
+from sigmamatch.llm.decontam import MASKS, decontaminate, overlaps, report
 
 
 def test_exact_and_substituted_passages(spark):
@@ -84,3 +84,13 @@ def test_long_items(spark):
     docs = [(0, item), (1, " ".join(f"t{i}" for i in range(30_000, 30_020))), (2, " ".join(f"t{i}" for i in range(9, 0, -1)))]
     out = report(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame([(0, item)], "item_id long, text string")).collect()
     assert {r.doc_id: r.contaminated for r in out} == {0: True, 1: True, 2: False}
+
+
+def test_the_bitmap_of_seeds_stands_in_no_plan(spark):
+    rng = random.Random(9)
+    items = [(i, " ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(40))) for i in range(40)]
+    docs = [(i, "some other words " + text if i % 2 else "only some other words in here") for i, text in items]
+    found = overlaps(spark.createDataFrame(docs, "doc_id long, text string"), spark.createDataFrame(items, "item_id long, text string"))
+    # 4,400 seeds: over 4,000 longs of up to 20 digits
+    assert len(found._jdf.queryExecution().toString()) < 50_000
+    assert {r.item_id for r in found.collect()} == set(range(1, 40, 2))
