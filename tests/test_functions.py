@@ -1,4 +1,5 @@
 import math
+import time
 
 import numpy as np
 import pytest
@@ -89,3 +90,33 @@ def test_sums_in_log_space(spark):
     got = {r.g: r.log_total for r in lse.total(df, ["g"], "v").collect()}
     assert np.allclose([got[j] for j in range(3)], want)
     assert spark.range(1).select(log_normal(F.lit(1.0), F.lit(0.0), F.lit(2.0))).first()[0] == pytest.approx(math.log(normal(1.0, 0.0, 2.0)))
+
+
+def plain_bounds(box, q_mu, q_sigma):
+    mu_lo, mu_hi, sg_lo, sg_hi = (b[:, None, :] for b in box)
+    lo, hi = np.sqrt(sg_lo**2 + q_sigma**2), np.sqrt(sg_hi**2 + q_sigma**2)
+    log = lambda g, s: -0.5 * math.log(2 * math.pi) - np.log(s) - 0.5 * (g / s) ** 2
+    near = np.maximum(np.maximum(mu_lo - q_mu, q_mu - mu_hi), 0.0)
+    far = np.maximum(np.abs(q_mu - mu_lo), np.abs(q_mu - mu_hi))
+    return log(near, np.clip(near, lo, hi)).sum(2), np.minimum(log(far, lo), log(far, hi)).sum(2)
+
+
+def test_bounds_take_one_logarithm_for_several_features():
+    rng = np.random.default_rng(2)
+    n, m, d = 200, 500, 10
+    mu, sg = rng.random((n, d)), rng.random((n, d)) + 0.01
+    box, q_mu, q_sigma = (mu, mu + 0.2 * rng.random((n, d)), sg, sg + rng.random((n, d))), rng.random((m, d)), rng.random((m, d)) + 0.01
+    for scale in (1.0, 1e-90, 1e90):  # products of four squares leave the range of doubles
+        some = tuple(b[:20] * scale for b in box), q_mu * scale, q_sigma * scale
+        for got, want in zip(bounds.np_bounds(*some), plain_bounds(*some)):
+            assert np.allclose(got, want, rtol=1e-11, atol=1e-9)
+        got = np_log_match(some[0][0], some[0][2], *some[1:])
+        assert np.allclose(got, plain_bounds((some[0][0], some[0][0], some[0][2], some[0][2]), *some[1:])[1], rtol=1e-11, atol=1e-9)
+    assert bounds.np_bounds(box, q_mu, q_sigma, floors=False)[1] is None
+
+    def took(f):
+        began = time.process_time()
+        f(box, q_mu, q_sigma)
+        return time.process_time() - began
+
+    assert min(took(bounds.np_bounds) for _ in range(3)) < 0.6 * min(took(plain_bounds) for _ in range(3))

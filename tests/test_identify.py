@@ -1,4 +1,5 @@
 import math
+import time
 
 import numpy as np
 import pandas as pd
@@ -6,11 +7,12 @@ import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
+from sigmamatch.functions.cost import box_cost
 from sigmamatch.functions.density import np_log_match
 from sigmamatch.operators import baselines, boxindex, identify, measures, quant
 from sigmamatch.operators.tree import build, search
 from sigmamatch.operators.tree.local import ParamTree
-from sigmamatch.operators.tree.split import RULES
+from sigmamatch.operators.tree.split import RULES, halves, leaves
 from sigmamatch.plans import sqlapi
 from sigmamatch.sources import io, model
 from sigmamatch.sources.workload import picture
@@ -342,3 +344,46 @@ def test_many_equal_vectors_spread_over_groups(spark):
     tree = build.build(spark.createDataFrame(rows, "id long, mu array<double>, sigma array<double>"), 16, group_rows=500)
     sizes = [r["count"] for r in tree.members.groupBy("page_group").count().collect()]
     assert sum(sizes) == 4000 and max(sizes) <= 1000 and build.violations(tree, 2).count() == 0
+
+
+def plain_leaves(mu, sigma, ids, capacity, costs):
+    """One node and one axis at a time."""
+    out, todo = [], [np.arange(len(ids))]
+    both, d = np.hstack([mu, sigma]), mu.shape[1]
+    while todo:
+        index = todo.pop()
+        if len(index) <= 2 * capacity:
+            out.append(index)
+            continue
+        found = []
+        for axis in range(2 * d):
+            parts = [index[p] for p in halves(both[index, axis], ids[index])]
+            cost = np.logaddexp(*[costs(mu[p], sigma[p]) for p in parts])
+            found.append((cost if np.ptp(both[index, axis]) else np.inf, axis, parts))
+        lo, hi = min(found, key=lambda x: x[:2])[2]
+        todo += [hi, lo]
+    return out
+
+
+def test_nodes_of_a_level_are_split_together():
+    rng = np.random.default_rng(5)
+    for n, digits in ((6_000, 9), (1_003, 1)):  # with and without equal values
+        mu, sigma, ids = np.round(rng.random((n, 5)), digits), np.round(rng.random((n, 5)), digits) + 0.01, rng.permutation(n)
+        mu[:, 2] = 0.5
+        began = time.process_time()
+        want = plain_leaves(mu, sigma, ids, 16, box_cost)
+        plain, began = time.process_time() - began, time.process_time()
+        got = leaves(mu, sigma, ids, 16)
+        assert [sorted(x) for x in got] == [sorted(x) for x in want]
+        assert digits == 1 or time.process_time() - began < 0.5 * plain
+
+
+def test_counts_of_most_likely_pages_need_no_floors(spark, monkeypatch):
+    mu, sigma, q_mu, q_sigma, truth = data()
+    db, q = frames(spark, mu, sigma, q_mu, q_sigma, truth)
+    tree = build.build(db, 8)
+    want = {r.qid: r.leaf_read for r in search.mliq(tree, q, 1).collect()}
+    asked, look = [], search._look
+    monkeypatch.setattr(search, "_look", lambda *a: asked.append(a[5]) or look(*a))
+    assert {r.qid: r.leaf_read for r in search.page_reads(tree, q, k=1).collect()} == want
+    assert asked and not any(asked)
