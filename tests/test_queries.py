@@ -82,6 +82,13 @@ def test_split_rules_are_compared_over_all_rows(spark, monkeypatch):
     assert seen == [load(spark, SF, "orders").count()] * 6
 
 
+def test_split_rules_are_compared_without_floors(spark, monkeypatch):
+    asked, look = [], engine.search._look
+    monkeypatch.setattr(engine.search, "_look", lambda *a: asked.append(a[5]) or look(*a))
+    assert engine.QUERIES["split_rule_ablation"](spark, SF).count() == 6
+    assert len(asked) >= 6 and not any(asked)
+
+
 @pytest.mark.parametrize("name", ["fig1_example", "hull_sectors"])
 def test_examples_read_a_given_table(spark, name):
     df = engine.QUERIES[name](spark, SF)
